@@ -5,6 +5,18 @@ from __future__ import annotations
 from corpusql.llm.common import table
 
 
+def op1_secret_links(spark, sf_dir):
+    from corpusql.llm import secret_links
+
+    return secret_links.digest(secret_links.find(table(spark, sf_dir, "documents")))
+
+
+def op8_benchmark_windows(spark, sf_dir):
+    from corpusql.llm import benchmark_windows
+
+    return benchmark_windows.matches(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op4_host_rules(spark, sf_dir):
     from corpusql.llm import host_rules
 
