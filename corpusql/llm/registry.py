@@ -44,6 +44,12 @@ def op4_host_rules(spark, sf_dir):
     return host_rules.judge(table(spark, sf_dir, "documents"))
 
 
+def op5_html_blocks(spark, sf_dir):
+    from corpusql.llm import html_blocks
+
+    return html_blocks.extract_pages(table(spark, sf_dir, "pages"))
+
+
 def op9_url_templates(spark, sf_dir):
     from corpusql.llm import url_templates
 
