@@ -50,6 +50,12 @@ def op5_html_blocks(spark, sf_dir):
     return html_blocks.extract_pages(table(spark, sf_dir, "pages"))
 
 
+def op6_lm_automaton(spark, sf_dir):
+    from corpusql.llm import lm_automaton
+
+    return lm_automaton.score(table(spark, sf_dir, "documents"))
+
+
 def op9_url_templates(spark, sf_dir):
     from corpusql.llm import url_templates
 
