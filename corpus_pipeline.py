@@ -1,5 +1,56 @@
+"""Training-data pipeline over documents: quality, near-dedup, decontamination, secrets, packing.
+
+Every stage takes (spark, docs, sf_dir) and works on all rows that its predecessor kept. All but the
+last return the columns of documents.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+
+from corpusql.llm import benchmark_windows, host_rules, length_buckets, minhash_dedup, secret_links
+from corpusql.llm.common import stage, table
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the quality rules or their host's verdict reject go."""
+    return host_rules.filter_documents(docs)
+
+
+def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near-duplicates stays: the one with the smallest doc_id."""
+    return minhash_dedup.deduplicate(docs)
+
+
+def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold a benchmark item, or a window similar to one, go."""
+    return benchmark_windows.clean(docs, table(spark, sf_dir, "benchmark"))
+
+
+def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Secrets and linked parts of credentials are masked in the texts; no document goes."""
+    return secret_links.redact(docs)
+
+
+def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """doc_id with its length, bucket, batch and place in the batch."""
+    return length_buckets.pack(docs)
+
+
+STAGES = [
+    ("quality", quality),
+    ("near_dedup", near_dedup),
+    ("decontaminate", decontaminate),
+    ("secrets", secrets),
+    ("packing", packing),
+]
+
+#: Near-dedup and bucket boundaries are not expressible in SQL; the stages are tested by brute force.
 ORACLE_SQL = None
-STAGES = []
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    for name, step in STAGES[:-1]:
+        docs = stage(step(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)

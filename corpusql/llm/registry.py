@@ -56,6 +56,12 @@ def op6_lm_automaton(spark, sf_dir):
     return lm_automaton.score(table(spark, sf_dir, "documents"))
 
 
+def op7_minhash_dedup(spark, sf_dir):
+    from corpusql.llm import minhash_dedup
+
+    return minhash_dedup.classify(table(spark, sf_dir, "documents"), minhash_dedup.DedupParams(shingle=4))
+
+
 def op9_url_templates(spark, sf_dir):
     from corpusql.llm import url_templates
 
