@@ -72,7 +72,9 @@ def spearman(df: DataFrame, est: str, act: str, by: list[str] | None = None) ->
         return F.rank().over(part.orderBy(c)) + (F.count(F.lit(1)).over(same) - 1) / 2.0
 
     r = df.select(*by, ranked(est).alias("re"), ranked(act).alias("ra"))
-    agg = F.corr("re", "ra").alias("spearman")
+    # Null where one side has a single rank.
+    spread = F.sqrt(F.var_pop("re") * F.var_pop("ra"))
+    agg = F.try_divide(F.covar_pop("re", "ra"), spread).alias("spearman")
     return r.groupBy(*by).agg(agg, F.count(F.lit(1)).alias("n")) if by else r.agg(agg, F.count(F.lit(1)).alias("n"))
 
 

@@ -85,18 +85,35 @@ SEEDS = 10
 
 def train_extractors(spark, catalog: Catalog, train: DataFrame, truth: dict[str, DataFrame], names=None) -> dict:
     """(relation, name) -> extractor; truth(key, value) gives the seeds, ten by hash, and the labels for tuning."""
-    out = {}
+
+    def literal(r, known, seeds):
+        return {(r.name, "boot_literal"): train_literal(train, seeds, r, B.TAGGINGS[r.name])}
+
+    def weighted(r, known, seeds):
+        base = train_weighted(train, seeds, r, B.TAGGINGS[r.name])
+        return {(r.name, n): e for n, e in tune(base, train, known).items()}
+
+    jobs = []
     for r in catalog.relations.values():
-        tag = B.TAGGINGS[r.name]
         known = stage(truth[r.name], "truth")
         seeds = stage(known.orderBy(F.xxhash64("key"), "key", "value").limit(SEEDS), "seeds")
-        out[r.name, "boot_literal"] = train_literal(train, seeds, r, tag)
+        jobs.append((literal, r, known, seeds))
         if names is None or any("weighted" in n for n in names):
-            base = train_weighted(train, seeds, r, tag)
-            out |= {(r.name, n): e for n, e in tune(base, train, known).items()}
+            jobs.append((weighted, r, known, seeds))
+    out = {}
+    for got in in_parallel([lambda j=j: j[0](*j[1:]) for j in jobs]):
+        out |= got
     return out
 
 
+def in_parallel(tasks: list, threads: int = 4) -> list:
+    """Independent chains of Spark jobs side by side: their driver-side waits overlap."""
+    from concurrent.futures import ThreadPoolExecutor
+
+    with ThreadPoolExecutor(threads) as pool:
+        return [f.result() for f in [pool.submit(t) for t in tasks]]
+
+
 def planted_engine(spark: SparkSession, sf_dir: str, learner: str = "greedy_rules", names=None, sample: int = 600) -> tuple[Engine, DataFrame, DataFrame]:
     """(engine over the test split, planted slots, training documents); nothing is sampled for statistics yet."""
     slots = stage(planted.slots(spark, sf_dir), "slots")
@@ -113,12 +130,13 @@ def planted_engine(spark: SparkSession, sf_dir: str, learner: str = "greedy_rule
         "key_account": true.where("f = 'acct'").select(F.col("supplier").alias("key"), "value").distinct(),
     }
     extractors = train_extractors(spark, catalog, train, truth, names)
-    learned = {}
-    for r in catalog.relations.values():
-        for n in r.extractors:
-            likely = train.where(F.col("text").rlike(B.TAGGINGS[r.name].key))
-            lab = labelled_documents(train, extractors[r.name, n], sample, likely)
-            learned[r.name, n] = learn_queries(lab, method=learner, excluded=r"\d")
+
+    def learn(r, n):
+        likely = train.where(F.col("text").rlike(B.TAGGINGS[r.name].key))
+        lab = labelled_documents(train, extractors[r.name, n], sample, likely)
+        return (r.name, n), learn_queries(lab, method=learner, excluded=r"\d")
+
+    learned = dict(in_parallel([lambda r=r, n=n: learn(r, n) for r in catalog.relations.values() for n in r.extractors]))
     test = stage(test, "test")
     engine = Engine(spark, catalog, test, S.build_index(test), extractors, learned)
     return engine, slots, train
