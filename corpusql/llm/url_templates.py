@@ -74,9 +74,9 @@ def template_tree(paths: DataFrame, params: TreeParams = TreeParams()) -> DataFr
         )
         # A literal branch is merged if its labelled rate is like that of its labelled siblings.
         k_n, rest = F.col("kb") + F.col("ka"), F.col("nb") + F.col("na") - F.col("kb") - F.col("ka")
-        p, q = F.col("kb") / k_n, (F.col("nb") - F.col("kb")) / rest
-        pooled = (F.col("nb") / (F.col("nb") + F.col("na")))
-        err = F.sqrt(pooled * (1 - pooled) * (1 / k_n + 1 / rest))
+        p, q = F.try_divide("kb", k_n), F.try_divide(F.col("nb") - F.col("kb"), rest)
+        pooled = F.try_divide("nb", F.col("nb") + F.col("na"))
+        err = F.sqrt(pooled * (1 - pooled) * (F.try_divide(F.lit(1), k_n) + F.try_divide(F.lit(1), rest)))
         alike = (k_n > 0) & (rest > 0) & (F.abs(p - q) <= params.z * err)
         literal = frequent.where(~F.coalesce(alike, F.lit(False))).select("host", "prefix", "seg", F.lit(1).alias("lit"))
         level = level.join(literal, ["host", "prefix", "seg"], "left").withColumn(
