@@ -12,6 +12,8 @@ class Relation:
     """A base relation: a textual key, textual attributes, extractors by name, safe sentence patterns.
 
     A pattern is a sentence with {key} and {value}; its presence in the collection is taken as proof.
+    key_stem is a regular expression of what is cut off a key before patterns are filled in, so that
+    patterns can list the forms of a name.
     """
 
     name: str
@@ -19,6 +21,7 @@ class Relation:
     attrs: tuple[str, ...]
     extractors: tuple[str, ...] = ()
     safe_patterns: tuple[str, ...] = ()
+    key_stem: str = ""
 
     @property
     def columns(self) -> tuple[str, ...]:
@@ -42,11 +45,11 @@ class Catalog:
     relations: dict[str, Relation] = field(default_factory=dict)
     views: dict[str, View] = field(default_factory=dict)
 
-    def relation(self, name, key, attrs, extractors=(), safe_patterns=()) -> Relation:
+    def relation(self, name, key, attrs, extractors=(), safe_patterns=(), key_stem="") -> Relation:
         key, attrs = tuple([key] if isinstance(key, str) else key), tuple([attrs] if isinstance(attrs, str) else attrs)
         if set(key) & set(attrs) or len(set(key + attrs)) < len(key + attrs):
             raise ValueError(f"{name}: attributes must differ from each other and from the key")
-        self.relations[name] = Relation(name, key, attrs, tuple(extractors), tuple(safe_patterns))
+        self.relations[name] = Relation(name, key, attrs, tuple(extractors), tuple(safe_patterns), key_stem)
         return self.relations[name]
 
     def view(self, name, relations) -> View:
@@ -73,7 +76,8 @@ def supplier_catalog() -> Catalog:
     """The planted collection's relations and their composite view."""
     c = Catalog()
     names = ("boot_literal", "boot_weighted_balanced", "boot_weighted_precise", "boot_weighted_complete")
-    c.relation("located_in", "supplier", "nation", names, ("{key} keeps its head office in {value}.",))
-    c.relation("key_account", "supplier", "customer", names, ("{key} names {value} as key account.",))
+    forms, stem = ("{key}", "{key} Corp", "{key} Corporation"), r"(?i)\s+corp(oration)?$"
+    c.relation("located_in", "supplier", "nation", names, [f"{k} keeps its head office in {{value}}." for k in forms], stem)
+    c.relation("key_account", "supplier", "customer", names, [f"{k} names {{value}} as key account." for k in forms], stem)
     c.view("supplier_info", ["located_in", "key_account"])
     return c

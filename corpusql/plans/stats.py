@@ -183,7 +183,7 @@ def preprocess(engine, params: SampleParams = SampleParams(), reuse_samples: boo
             costs.append(engine.cost_of(own, ex).join(own.select("doc_id", "s"), "doc_id").withColumns({"r": F.lit(k[0]), "e": F.lit(k[1])}))
         raw = stage(reduce(DataFrame.union, raws), "sample-tuples")
         ok = [
-            verify(raw.where(F.col("r") == r.name), "key", "value", r.safe_patterns, index, corpus).withColumns({"r": F.lit(r.name), "ok": F.lit(1)})
+            verify(raw.where(F.col("r") == r.name), "key", "value", r.safe_patterns, index, corpus, r.key_stem).withColumns({"r": F.lit(r.name), "ok": F.lit(1)})
             for r in engine.catalog.relations.values()
         ]
         marked = raw.join(bounded(stage(reduce(DataFrame.union, ok), "verified")), ["r", "key", "value"], "left")
@@ -209,13 +209,25 @@ def preprocess(engine, params: SampleParams = SampleParams(), reuse_samples: boo
                 still[k, s] = 2 * n
         open_ = still
     stats.strata = {k: (done[k, "promising"], done[k, "rest"]) for k in keys}
-    stats.join_sizes = sample_joins(raw_of, keys) if reuse_samples else sample_joins(raw_of, keys)
+    stats.join_sizes = sample_joins(raw_of if reuse_samples else fresh_samples(engine, prom, population, params), keys)
     values = stage(reduce(DataFrame.union, [raw_of[x].select("r", "key", "value") for x in raw_of]), "values") if raw_of else None
     if values is not None:
         stats.cooccur = cooccurrence(engine, values, prom)
     return stats
 
 
+def fresh_samples(engine, prom: dict, population: dict, params: SampleParams) -> dict:
+    """Raw tuples of samples independent of those of the single-relation statistics: another hash order."""
+    out = {}
+    other = hash_order(SampleParams(seed=params.seed + 1))
+    for (k, s), pop in population.items():
+        side = engine.corpus.select("doc_id", "text").join(bounded(prom[k]), "doc_id", "left_semi" if s == "promising" else "left_anti")
+        ex = engine.extractors[k]
+        raw = ex.apply(side.orderBy(other, "doc_id").limit(limit_of(pop, params)))
+        out[k, s] = stage(raw.select("doc_id", F.col(ex.key[0]).alias("key"), F.col(ex.attrs[0]).alias("value"), F.lit(k[0]).alias("r")), "fresh")
+    return out
+
+
 def sample_joins(raw_of: dict, keys) -> dict:
     """Join sizes of the samples of every combination of one (extractor, retrieval) per relation, in one job.
 

@@ -123,7 +123,7 @@ def planted_engine(spark: SparkSession, sf_dir: str, learner: str = "greedy_rule
     catalog = supplier_catalog()
     if names:
         for r in list(catalog.relations.values()):
-            catalog.relation(r.name, r.key, r.attrs, names, r.safe_patterns)
+            catalog.relation(r.name, r.key, r.attrs, names, r.safe_patterns, r.key_stem)
     true = slots.where("kind = 'true'").where(F.pmod(planted.h32(F.concat(F.lit("split|"), F.col("doc_id").cast("string"))), F.lit(2)) == 0)
     truth = {
         "located_in": true.where("f = 'loc'").select(F.col("supplier").alias("key"), "value").distinct(),
