@@ -42,7 +42,7 @@ class LmParams:
     growth: float = 0.9
     folds: int = 5
     held_out: int = 1
-    block_bytes: int = 24 << 20
+    block_bytes: int = 10 << 20
 
 
 def _grams(hashes: np.ndarray, sizes: np.ndarray, order: int):
