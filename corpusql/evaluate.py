@@ -59,9 +59,9 @@ def apply_null_rule(labelled: DataFrame, cols: list[str], manual: bool = True) -
             first &= F.col(earlier).isNull()
         cond = [F.col(c) == F.col(f"_{c}")] + [F.col(x).isNull() | (F.col(x) == F.col(f"_{x}")) for x in cols[i + 1 :]]
         pieces.append(with_null.where(first).join(full, reduce(lambda a, b: a & b, cond), "left_semi").select(*labelled.columns))
-    beaten = reduce(DataFrame.union, pieces).select(*cols).distinct().withColumn("_beaten", F.lit(True))
-    same = reduce(lambda a, b: a & b, [labelled[c].eqNullSafe(beaten[c]) for c in cols])
-    joined = labelled.join(beaten, same, "left").select(*[labelled[c] for c in labelled.columns], "_beaten")
+    beaten = reduce(DataFrame.union, pieces).select(*[F.col(c).alias(f"_{c}") for c in cols]).distinct().withColumn("_beaten", F.lit(True))
+    same = reduce(lambda a, b: a & b, [F.col(c).eqNullSafe(F.col(f"_{c}")) for c in cols])
+    joined = labelled.join(beaten, same, "left").select(*labelled.columns, "_beaten")
     ok = F.when(F.coalesce("_beaten", F.lit(False)), F.lit(False)).otherwise(F.col("correct"))
     if not manual:
         ok = F.when(ok | F.coalesce("_beaten", F.lit(False)), ok)
