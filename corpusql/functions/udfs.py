@@ -5,9 +5,10 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def vector_cosine(a: pd.Series, b: pd.Series) -> pd.Series:
     """Cosine of embedding columns, for reconciling keys by vectors."""
     import numpy as np
@@ -16,14 +17,14 @@ def vector_cosine(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series((x * y).sum(1) / np.maximum(np.linalg.norm(x, axis=1) * np.linalg.norm(y, axis=1), 1e-12))
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def majority(values: pd.Series) -> str:
     """Most frequent value, ties to the smallest: the vote as an aggregate; groups should be pre-counted if large."""
     n = values.dropna().value_counts()
     return min(n[n == n.max()].index) if len(n) else None
 
 
-@F.udtf(returnType="value: string, start: int")
+@F.udtf(returnType=T.StructType([T.StructField("value", T.StringType()), T.StructField("start", T.IntegerType())]))
 class FindPattern:
     """find_pattern(text, pattern): matches with their places, for lateral joins."""
 

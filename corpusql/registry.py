@@ -480,7 +480,7 @@ INLINE = [
     ("r2", "a", "FULL_SCAN", 1000.0, 0.2, 0.8, 0.3, 0.24), ("r2", "a", "PROMISING", 200.0, 0.3, 0.8, 0.9, 0.8),
     ("r2", "b", "FULL_SCAN", 1000.0, 0.2, 2.0, 0.5, 0.3), ("r2", "b", "PROMISING", 250.0, 0.3, 2.0, 1.1, 0.7),
 ]
-_SQL_INLINE = "(VALUES " + ", ".join(str(r) for r in INLINE) + ") t(rel, ext, ret, docs, rt, et, tup, cor)"
+_SQL_INLINE = "(VALUES " + ", ".join(f"('{r[0]}', '{r[1]}', '{r[2]}', " + ", ".join(f"{x}::DOUBLE" for x in r[3:]) + ")" for r in INLINE) + ") t(rel, ext, ret, docs, rt, et, tup, cor)"
 _SQL_COSTS = f"""WITH s AS (SELECT * FROM {_SQL_INLINE}),
 p AS (SELECT x.ext || '/' || x.ret AS pick1, y.ext || '/' || y.ret AS pick2, x.docs * (x.rt + x.et) + y.docs * (y.rt + y.et) AS sec,
   (2 * (x.cor / x.tup) / (1 + x.cor / x.tup)) * (2 * (y.cor / y.tup) / (1 + y.cor / y.tup)) AS boosted, (x.cor / x.tup) * (y.cor / y.tup) AS plain,
