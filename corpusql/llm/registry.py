@@ -79,4 +79,6 @@ def queries():
 
 
 def oracle_sql():
-    return {}
+    from corpusql.llm.oracles import SQL
+
+    return dict(SQL)
