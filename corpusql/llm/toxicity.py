@@ -6,7 +6,7 @@ nothing. As the shared part cancels in the ratio, a scorer needs two tables only
 each seen n-gram, and that of the back-off weights of each seen context.
 
 A document's evidence is the length-normalised difference of log-likelihoods, over the whole text and
-at its strongest expression; a logistic curve, fitted on labelled rows kept out of the counts, turns
+at its strongest expressions; a logistic curve, fitted on labelled rows kept out of the counts, turns
 it into a score. Counts and curve use labelled rows of folds other than 0 only, at most `max_rows` of
 each class, chosen by a hash of the id. Every document is scored over its whole text.
 
@@ -17,6 +17,7 @@ label says so; without labels of both classes every score is 0; an empty table g
 
 from __future__ import annotations
 
+import heapq
 import math
 import re
 from collections import defaultdict
@@ -33,8 +34,10 @@ LETTERS = re.compile(r"[^\W\d_]+")
 
 @dataclass(frozen=True)
 class ToxicParams:
-    order: int = 6
+    order: int = 4
+    strongest: int = 3  # expressions whose evidence is summed
     discount: float = 0.75
+    single: float = 0.9  # discount of what a class has seen in one document only
     folds: int = 5
     held_out: int = 0
     curve_fold: int = 1
@@ -82,6 +85,7 @@ def count_grams(labelled: DataFrame, params: ToxicParams) -> DataFrame:
 def tables(rows, params: ToxicParams) -> tuple[dict[str, float], dict[str, float]]:
     """Log ratios toxic : ordinary of seen n-grams, and of the back-off weights of seen contexts."""
     d = params.discount
+    cut = lambda c: max(c - d, 0) if c > 1 else max(c - params.single, 0)  # noqa: E731  a class count less its discount
     low: dict[int, dict[str, int]] = {}
     current = [r[0] for r in rows]
     for k in range(params.order - 1, 0, -1):  # shared continuation counts: in how many longer n-grams
@@ -112,27 +116,27 @@ def tables(rows, params: ToxicParams) -> tuple[dict[str, float], dict[str, float
         return p
 
     n = [defaultdict(int), defaultdict(int)]
-    types = [defaultdict(int), defaultdict(int)]
+    taken = [defaultdict(float), defaultdict(float)]
     for g, *c in rows:
         for y in (0, 1):
             if c[y]:
                 n[y][g[:-1]] += c[y]
-                types[y][g[:-1]] += 1
+                taken[y][g[:-1]] += c[y] - cut(c[y])
 
     def back(h: str, y: int) -> float:
-        return d * types[y][h] / n[y][h] if n[y].get(h) else 1.0
+        return taken[y][h] / n[y][h] if n[y].get(h) else 1.0
 
     seen = {}
     for g, *c in rows:
         h, p = g[:-1], shared(g, min(len(g), params.order) - 1 or 1)
-        both = [(max(c[y] - d, 0) / n[y][h] if n[y].get(h) else 0.0) + back(h, y) * p for y in (0, 1)]
+        both = [(cut(c[y]) / n[y][h] if n[y].get(h) else 0.0) + back(h, y) * p for y in (0, 1)]
         seen[g] = math.log(both[1] / both[0])
     contexts = {h: math.log(back(h, 1) / back(h, 0)) for h in {*n[0], *n[1]}}
     return seen, contexts
 
 
 class Scorer:
-    """Evidence of texts: mean log ratio by letter, that of the strongest expression, log length."""
+    """Evidence of texts: mean log ratio by letter, that of the strongest expression and of the few strongest, log length."""
 
     def __init__(self, seen, contexts, params: ToxicParams):
         self.seen, self.contexts, self.params, self.known = seen, contexts, params, {}
@@ -144,19 +148,20 @@ class Scorer:
             value += self.contexts.get(g[:-1], 0.0) if x is None else x
         return value
 
-    def evidence(self, text: str | None) -> tuple[float, float, float]:
-        known, total, top, letters = self.known, 0.0, 0.0, 0
+    def evidence(self, text: str | None) -> tuple[float, float, float, float]:
+        known, total, letters, high = self.known, 0.0, 0, []
         for w in set(LETTERS.findall((text or "").lower())):
             v = known.get(w)
             if v is None:
                 v = known[w] = self.word(w)
             total += v
             letters += len(w)
-            if v > top:
-                top = v
+            if v > 2.0:
+                high.append(v)
         if len(known) > self.params.cache:
             known.clear()
-        return total / max(letters, 1), top, math.log1p(letters)
+        top = heapq.nlargest(self.params.strongest, high)
+        return total / max(letters, 1), top[0] if top else 0.0, sum(top), math.log1p(letters)
 
 
 def fit_curve(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -173,10 +178,13 @@ def fit_curve(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.
     return w, mean, dev
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, params: ToxicParams, curve: bool) -> DataFrame:
-    """text, toxic of at most max_rows documents of each class, by a hash of the id."""
+def labelled_sample(docs: DataFrame, labels: DataFrame, params: ToxicParams, part: str) -> DataFrame:
+    """text, toxic of at most max_rows documents of each class, by a hash of the id.
+
+    Parts: curve (its fold), counts (the other training folds), all (every training fold).
+    """
     k = fold(F.col("doc_id"), params.folds)
-    mine = k == params.curve_fold if curve else (k != params.curve_fold) & (k != params.held_out)
+    mine = {"curve": k == params.curve_fold, "counts": (k != params.curve_fold) & (k != params.held_out), "all": k != params.held_out}[part]
     one = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & mine).groupBy("doc_id").agg(
         F.max((F.col("toxic") == 1).cast("int")).alias("toxic")
     )
@@ -184,27 +192,30 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, params: ToxicParams, cur
     return docs.select("doc_id", "text").join(F.broadcast(ids[0].union(ids[1])), "doc_id").select("text", "toxic")
 
 
-def train(docs: DataFrame, labels: DataFrame, params: ToxicParams = ToxicParams()):
-    """(seen, contexts, curve), or None if one class has no labelled row."""
-    counts = count_grams(labelled_sample(docs, labels, params, False), params)
+def count_tables(docs: DataFrame, labels: DataFrame, params: ToxicParams, part: str):
+    """Broadcast (seen, contexts) of one part of the labelled rows, or None if it lacks a class."""
+    counts = count_grams(labelled_sample(docs, labels, params, part), params)
     top = counts.orderBy(F.desc(F.col("ordinary") + F.col("toxic")), "gram").limit(params.max_grams)
     rows = [tuple(r) for r in top.collect()]
     if not any(r[1] for r in rows) or not any(r[2] for r in rows):
         return None
-    seen, contexts = tables(rows, params)
-    del rows
-    model = docs.sparkSession.sparkContext.broadcast((seen, contexts))
-    got = np.array(
-        [
-            (r["evidence"][0], r["evidence"][1], r["evidence"][2], r["toxic"])
-            for r in evidence(labelled_sample(docs, labels, params, True), "toxic", "int", model, params).collect()
-        ]
-    )
-    if not len(got) or len(set(got[:, 3])) < 2:  # no curve rows: a fixed curve, half at 8 nats
-        curve = (np.array([0.0, 1.0, 0.0, 0.0]), np.array([0.0, 8.0, 0.0]), np.ones(3))
+    return docs.sparkSession.sparkContext.broadcast(tables(rows, params))
+
+
+def train(docs: DataFrame, labels: DataFrame, params: ToxicParams = ToxicParams()):
+    """(tables, curve), or None if one class has no labelled row."""
+    part, got = count_tables(docs, labels, params, "counts"), []
+    if part is not None:
+        rows = evidence(labelled_sample(docs, labels, params, "curve"), "toxic", "int", part, params).collect()
+        got = np.array([(*r["evidence"], r["toxic"]) for r in rows])
+    if not len(got) or len(set(got[:, -1])) < 2:  # no curve rows: a fixed curve, half at 8 nats
+        curve = (np.array([0.0, 1.0, 0.0, 0.0, 0.0]), np.array([0.0, 8.0, 0.0, 0.0]), np.ones(4))
     else:
-        curve = fit_curve(got[:, :3], got[:, 3])
-    return model, curve
+        curve = fit_curve(got[:, :-1], got[:, -1])
+    if part is not None:
+        part.unpersist()
+    model = count_tables(docs, labels, params, "all")
+    return None if model is None else (model, curve)
 
 
 def evidence(docs: DataFrame, key: str, kind: str, model, params: ToxicParams) -> DataFrame:
@@ -228,7 +239,7 @@ def score(docs: DataFrame, labels: DataFrame, params: ToxicParams = ToxicParams(
         return docs.select("doc_id", held, zero.alias("score"), F.lit(0).alias("predicted"), zero.alias("strongest"))
     model, (w, mean, dev) = trained
     z = F.lit(float(w[-1]))
-    for i in range(3):
+    for i in range(4):
         z = z + (F.get("evidence", F.lit(i)) - float(mean[i])) / float(dev[i]) * float(w[i])
     p = 1 / (1 + F.exp(-z))
     out = evidence(docs, "doc_id", "long", model, params)

@@ -125,11 +125,11 @@ def test_toxicity_learns_rare_forms(spark):
 def test_kneser_ney_ratios_by_hand():
     """Back-off weights are discount * types / count of each class; what both share cancels."""
     rows = [("^ab", 4, 1), ("^ac", 0, 3), ("abc", 2, 2), ("abd", 2, 0), ("^a", 5, 5), ("bc$", 1, 1)]
-    seen, contexts = tx.tables(rows, tx.ToxicParams(order=3))
+    seen, contexts = tx.tables(rows, tx.ToxicParams(order=3, single=0.75))
     assert set(seen) == {r[0] for r in rows} and seen["^ac"] > 0 > seen["^ab"] and seen["abd"] < 0
     assert contexts["^a"] == math.log(2) and contexts["ab"] == 0.0 and seen["^a"] == 0.0
-    s = tx.Scorer(seen, contexts, tx.ToxicParams(order=3))
-    assert s.word("a") == seen["^a"] + contexts.get("^a", 0.0) and s.evidence(None) == (0.0, 0.0, 0.0)
+    s = tx.Scorer(seen, contexts, tx.ToxicParams(order=3, single=0.75))
+    assert s.word("a") == seen["^a"] + contexts.get("^a", 0.0) and s.evidence(None) == (0.0, 0.0, 0.0, 0.0)
 
 
 def plain_lm(texts, held, p):
