@@ -10,8 +10,10 @@ adds up logarithms.
 
 Counts come from every training document, without cut-off. Texts are hashed into blocks. Each block
 sends its distinct n-grams, with their counts in its training documents, to the shards of the key
-space; a shard adds them up and answers each block with the totals of what it has asked for. So each
-task holds its own block's part of the automaton and no table of all words is ever in one place.
+space; a shard adds them up and answers each block with the totals of what it has asked for. Only
+cells that hold n-grams are sent, so that their number is bounded by the n-grams of the blocks and not
+by blocks times shards. Four totals over all words go to every block. So each task holds its own
+block's part of the automaton and no table of all words is ever in one place.
 
 Defined cases: null or empty text is its end token; a word unseen in training counts 0 and is scored
 as unknown; without training documents all words are unknown and weigh as one class; repeated rows are
@@ -31,7 +33,10 @@ from corpusql.llm.common import fold
 from corpusql.llm.wordhash import BEGIN, END, U, chain, pack_sorted, planes, unpack_sorted, unplanes, word_hashes
 
 SENT = "shard int, block int, sent_keys binary, sent_counts binary"
-ANSWER = "block int, shard int, totals binary, tokens long, types long, once long, twice long"
+ANSWER = "block int, shard int, totals binary"
+STATS = ["tokens", "types", "once", "twice"]
+#: In place of a shard's number: the row that brings a block the totals over all words.
+OVERALL = -1
 SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
@@ -83,11 +88,13 @@ def _contexts(levels, masks, stops, lengths):
     return out
 
 
-def _shards(keys: np.ndarray, n: int) -> np.ndarray:
-    """Positions that cut a rising key array into n equal ranges of the key space."""
-    step = (1 << 64) // n
-    bounds = np.array([step * i for i in range(1, n)], dtype=U)
-    return np.concatenate([[0], np.searchsorted(keys, bounds), [len(keys)]])
+def _cells(keys: np.ndarray, n: int):
+    """(shard, from, to) of each piece of a rising key array that one of n equal ranges of the key space holds."""
+    if not len(keys):
+        return []
+    shard = np.minimum(keys // U((1 << 64) // n), U(n - 1)) if n > 1 else np.zeros(len(keys), dtype=U)
+    start = np.flatnonzero(np.r_[True, shard[1:] != shard[:-1]])
+    return zip(shard[start].tolist(), start.tolist(), [*start[1:].tolist(), len(keys)])
 
 
 def _block_keys(texts, params: LmParams):
@@ -122,9 +129,7 @@ def score(docs: DataFrame, params: LmParams = LmParams()) -> DataFrame:
         rows = {"shard": [], "block": [], "sent_keys": [], "sent_counts": []}
         for k, ((u, inv), ok) in enumerate(zip(uniques, masks)):
             n = np.bincount(inv[counted & ok], minlength=len(u)).astype(np.uint32)
-            cut = _shards(u, n_shards)
-            for s in range(n_shards):
-                a, b = cut[s], cut[s + 1]
+            for s, a, b in _cells(u, n_shards):
                 rows["shard"].append(k * n_shards + s)
                 rows["block"].append(block)
                 rows["sent_keys"].append(pack_sorted(u[a:b]))
@@ -135,40 +140,49 @@ def score(docs: DataFrame, params: LmParams = LmParams()) -> DataFrame:
             names=["shard", "block", "sent_keys", "sent_counts"],
         )
 
+    def summed(group):
+        """Rising keys of each block, the shard's totals, and where each of the blocks' keys is among them."""
+        keys = [unpack_sorted(x.as_py()) for x in group.column("sent_keys")]
+        counts = [unplanes(x.as_py(), np.uint32) for x in group.column("sent_counts")]
+        u, inv = np.unique(np.concatenate(keys), return_inverse=True)
+        return keys, np.bincount(inv, weights=np.concatenate(counts), minlength=len(u)).astype(np.int64), inv
+
     def add_up(group):
         import pyarrow as pa
 
-        blocks = group.column("block").to_pylist()
-        keys = [unpack_sorted(x.as_py()) for x in group.column("sent_keys")]
-        counts = [unplanes(x.as_py(), np.uint32) for x in group.column("sent_counts")]
+        keys, total, inv = summed(group)
         cut = np.cumsum([0] + [len(x) for x in keys])
-        u, inv = np.unique(np.concatenate(keys), return_inverse=True)
-        total = np.bincount(inv, weights=np.concatenate(counts), minlength=len(u)).astype(np.int64)
         answer = total[inv].astype(U)
-        stats = [int(total.sum()), int((total > 0).sum()), int((total == 1).sum()), int((total == 2).sum())]
-        n = len(blocks)
         return pa.table(
-            [pa.array(blocks, pa.int32()), pa.array([group.column("shard")[0].as_py()] * n, pa.int32()),
-             pa.array([planes(answer[a:b]) for a, b in zip(cut, cut[1:])], pa.binary()),
-             *[pa.array([s] * n, pa.int64()) for s in stats]],
-            names=["block", "shard", "totals", "tokens", "types", "once", "twice"],
+            [group.column("block"), group.column("shard"), pa.array([planes(answer[a:b]) for a, b in zip(cut, cut[1:])], pa.binary())],
+            names=["block", "shard", "totals"],
         )
 
+    def overall(group):
+        """A word shard's share of the totals over all words; nothing for longer n-grams."""
+        import pyarrow as pa
+
+        rows = []
+        if group.column("shard")[0].as_py() < n_shards:
+            total = summed(group)[1]
+            rows = [[int(total.sum()), int((total > 0).sum()), int((total == 1).sum()), int((total == 2).sum())]]
+        return pa.table([pa.array([r[i] for r in rows], pa.int64()) for i in range(4)], names=STATS)
+
     def traverse(group, answers):
         import pyarrow as pa
 
         if not group.num_rows:
             return pa.table([pa.array([], t) for t in _TYPES(pa)], names=_NAMES)
         levels, masks, lengths, stops, uniques = _block_keys(group.column("text").to_pylist(), params)
-        order = np.argsort(answers.column("shard").to_numpy())
-        cells = answers.column("totals").take(pa.array(order))
+        shards = answers.column("shard").to_numpy()
+        order = np.argsort(shards)
+        shards, ranked = shards[order], answers.take(pa.array(order))
+        stats = [ranked.column(c)[0].as_py() for c in STATS]  # OVERALL comes first
         totals = []
         for k in range(params.order):
-            parts = [unplanes(x.as_py(), U) for x in cells.slice(k * n_shards, n_shards)]
-            totals.append(np.concatenate(parts).astype(np.float64))
-        shards = answers.column("shard").to_numpy()
-        own = shards < n_shards
-        stats = [int(answers.column(c).to_numpy()[own].sum()) for c in ("tokens", "types", "once", "twice")]
+            a, b = np.searchsorted(shards, [k * n_shards, (k + 1) * n_shards])
+            parts = [unplanes(x.as_py(), U) for x in ranked.column("totals").slice(a, b - a)]
+            totals.append(np.concatenate([np.zeros(0, dtype=U), *parts]).astype(np.float64))
         c1 = totals[0][uniques[0][1]]
         base = np.log10((c1 + 0.5) / (stats[0] + 0.5 * (stats[1] + 1)))
         p = word_probability(c1, *stats)
@@ -199,6 +213,11 @@ def score(docs: DataFrame, params: LmParams = LmParams()) -> DataFrame:
 
     sent = src.groupBy("block").applyInArrow(send, SENT)
     answers = sent.groupBy("shard").applyInArrow(add_up, ANSWER)
+    sums = sent.groupBy("shard").applyInArrow(overall, ", ".join(f"{c} long" for c in STATS)).agg(
+        *[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in STATS]
+    )
+    to_all = sums.select(F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))).alias("block"), F.lit(OVERALL).alias("shard"), *STATS)
+    answers = answers.unionByName(to_all, allowMissingColumns=True)
     return src.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(traverse, SCORED)
 
 
