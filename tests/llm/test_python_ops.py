@@ -238,3 +238,16 @@ def test_bayesian_bounds_keep_similar_pairs():
     assert len(md.surviving(a, b, bounds, p.batch)) == 1
     b[0, ::2] = 1
     assert len(md.surviving(a, b, bounds, p.batch)) == 0
+
+
+def test_lm_awkward(spark):
+    shape = "doc_id long, text string, shard int"  # shard: a clashing name
+    score = lambda rows: lm.score(spark.createDataFrame(rows, shape)).collect()
+    assert score([]) == []
+    # Ids 3 and 5 are held out; training has three end tokens and one word.
+    got = score([(1, None, 0), (2, "", 0), (3, "a b a", 1), (3, "a b a", 1), (None, "x", 2)])
+    assert sorted((r.doc_id or 0, r.n_tokens, r.n_known, r.train_tokens) for r in got) == [
+        (0, 2, 2, 4), (1, 1, 1, 4), (2, 1, 1, 4), (3, 4, 1, 4), (3, 4, 1, 4)
+    ]
+    assert {round(r.base_score, 9) for r in got if r.doc_id in (1, 2)} == {round(math.log10(3.5 / 5.5), 9)}
+    assert [(r.n_known, r.base_score, r.score) for r in score([(3, "q r", 0), (5, "q r", 0)])] == [(0, 0.0, 0.0)] * 2
