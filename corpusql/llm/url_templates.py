@@ -3,10 +3,12 @@
 Paths are counted per host. Level by level, a segment stays literal only if it has its share of the
 visits of its node, otherwise it becomes a wildcard; literal siblings whose labelled rates do not
 differ significantly are merged into the wildcard as well. Labels are the verdicts of the rules on
-the pages that they cover. A template is rejected if its smoothed share of blocked pages is high.
+the pages that they cover. A template is rejected if its smoothed share of blocked pages is high. The
+prior of that share is the rate of the path's template in a tree over all hosts, corrected by what the
+labelled pages of the host's parent domains show beyond it, so that hosts without labels are judged.
 
-Defined cases: a null url, or one without "://", has an empty host and path; hosts without labelled
-pages are allowed; repeated rows are judged one by one; an empty table gives an empty result.
+Defined cases: a null url, or one without "://", has an empty host and path and is allowed; pages whose
+template has too few labels on all hosts are allowed; repeated rows are judged one by one; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -36,6 +38,7 @@ class TreeParams:
     prior_weight: float = 4.0
     min_labelled: int = 5
     reject_purity: float = 0.8
+    domains: int = 3  # labels of the longest parent domain; the whole host has its own tree
 
 
 def host_path(url: Column) -> tuple[Column, Column]:
@@ -89,6 +92,40 @@ def template_tree(paths: DataFrame, params: TreeParams = TreeParams()) -> DataFr
     return level.select("host", "path", "n", "blocked", "allowed", F.concat("prefix", deeper).alias("template"))
 
 
+def shared_odds(paths: DataFrame, params: TreeParams) -> DataFrame:
+    """host, path, labels, and by the path's template over all hosts its smoothed rate and labelled pages (known)."""
+    every = paths.groupBy("path").agg(*[F.sum(c).alias(c) for c in ("n", "blocked", "allowed")])
+    tree = stage(template_tree(every.withColumn("host", F.lit("")), params), "shared")
+    total = tree.agg(F.sum("blocked").alias("b"), F.sum("allowed").alias("a")).first()
+    base = ((total["b"] or 0) + 1) / ((total["b"] or 0) + (total["a"] or 0) + 2)
+    leaf = tree.groupBy("template").agg(F.sum("blocked").alias("b"), F.sum("allowed").alias("a"))
+    rate = (F.col("b") + params.prior_weight * base) / (F.col("b") + F.col("a") + params.prior_weight)
+    rated = leaf.select("template", rate.alias("rate"), (F.col("b") + F.col("a")).alias("known"))
+    by_path = tree.select("path", "template").join(rated, "template").drop("template")
+    return paths.select("host", "path", "n", "blocked", "allowed").join(by_path, "path")
+
+
+def domain_odds(rated: DataFrame, params: TreeParams) -> DataFrame:
+    """host, path, rate, known: the rate moved by what each parent domain's labelled pages show beyond it.
+
+    From the last label on, a domain multiplies the odds by its blocked over expected blocked pages
+    against its allowed over expected allowed ones, each with the prior's weight added.
+    """
+    w = F.lit(params.prior_weight)
+    for k in range(1, params.domains + 1):
+        rated = rated.withColumn("domain", F.substring_index("host", ".", -k))
+        expected = (F.col("blocked") + F.col("allowed")) * F.col("rate")
+        seen = rated.groupBy("domain").agg(
+            F.sum("blocked").alias("db"), F.sum("allowed").alias("da"), F.sum(expected).alias("eb"),
+            F.sum(F.col("blocked") + F.col("allowed") - expected).alias("ea"),
+        )
+        factor = (F.col("db") + w) / (F.col("eb") + w) * (F.col("ea") + w) / (F.col("da") + w)
+        rated = stage(rated.join(seen.select("domain", factor.alias("factor")), "domain"), "domains")
+        odds = F.col("rate") / (1 - F.col("rate")) * F.col("factor")
+        rated = rated.withColumn("rate", odds / (1 + odds)).drop("domain", "factor")
+    return rated.select("host", "path", "rate", "known")
+
+
 def judge(pages: DataFrame, rules=RULES, params: TreeParams = TreeParams()) -> DataFrame:
     """page_id, host, path, rule, verdict, template_rejected: one row per row of pages."""
     host, path = host_path(F.col("url"))
@@ -103,15 +140,15 @@ def judge(pages: DataFrame, rules=RULES, params: TreeParams = TreeParams()) -> D
         ).select("host", "path", "n", F.coalesce("b", F.lit(0)).alias("blocked"), F.coalesce("a", F.lit(0)).alias("allowed")),
         "paths",
     )
-    tree = stage(template_tree(counted, params), "templates")
-    total = tree.agg(F.sum("blocked").alias("b"), F.sum("allowed").alias("a")).first()
-    base = ((total["b"] or 0) + 1) / ((total["b"] or 0) + (total["a"] or 0) + 2)
+    prior = stage(domain_odds(shared_odds(counted, params), params), "priors")
+    tree = stage(template_tree(counted, params).join(prior, ["host", "path"]), "templates")
     leaf = tree.groupBy("host", "template").agg(F.sum("blocked").alias("b"), F.sum("allowed").alias("a"))
-    purity = (F.col("b") + params.prior_weight * base) / (F.col("b") + F.col("a") + params.prior_weight)
-    rejected = leaf.where((F.col("b") + F.col("a") >= params.min_labelled) & (purity >= params.reject_purity))
+    prior_rate = F.when(F.col("known") >= params.min_labelled, F.col("rate")).otherwise(F.lit(0.5))
+    purity = (F.col("b") + params.prior_weight * prior_rate) / (F.col("b") + F.col("a") + params.prior_weight)
+    enough = F.greatest(F.col("known"), F.col("b") + F.col("a")) >= params.min_labelled
     bad = stage(
-        tree.join(rejected.select("host", "template"), ["host", "template"], "left_semi")
-        .where(F.col("blocked") + F.col("allowed") < F.col("n"))  # only paths that no rule decides
+        tree.join(leaf, ["host", "template"]).where(enough & (purity >= params.reject_purity))
+        .where((F.col("host") != "") & (F.col("blocked") + F.col("allowed") < F.col("n")))  # only paths that no rule decides
         .select("host", "path", F.lit(True).alias("bad")),
         "rejected",
     )
