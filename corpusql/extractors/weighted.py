@@ -15,8 +15,6 @@ from corpusql.functions.staging import stage
 from corpusql.sources.planted import bare
 
 SIDES = ("left", "middle", "right")
-MAX_CONTEXTS = 5_000  # distinct seed contexts that are clustered on the driver
-MAX_PATTERNS = 200
 
 
 @dataclass(frozen=True)
@@ -55,13 +53,13 @@ def cluster(contexts, tau: float, weights) -> list[tuple[str, list[dict]]]:
             c[2] += n
         else:
             found.append([ord_, vec, n])
-    return [(c[0], c[1]) for c in found[:MAX_PATTERNS]]
+    return [(c[0], c[1]) for c in found]
 
 
 def scored_contexts(pairs: DataFrame, patterns, weights, tau: float) -> DataFrame:
     """ord, left, middle, right, pattern, sim: similar patterns of each distinct context.
 
-    Distinct contexts are far fewer than pairs; the patterns (at most MAX_PATTERNS) go with the function.
+    Distinct contexts are far fewer than pairs; the patterns go with the function.
     """
     known = [(p.ord, [dict(v) for v in p.vectors]) for p in patterns]
 
@@ -118,9 +116,10 @@ def train_weighted(
     for _ in range(rounds):
         seen = (
             pairs.join(F.broadcast(accepted), ["_k", "value"], "left_semi").groupBy("ord", *SIDES).agg(F.count(F.lit(1)).alias("n"))
-            .orderBy(F.desc("n"), F.xxhash64("ord", *SIDES)).limit(MAX_CONTEXTS).collect()
+            .orderBy(F.desc("n"), F.xxhash64("ord", *SIDES))
         )
-        groups = cluster([(r["ord"], [r[s] for s in SIDES], r["n"]) for r in seen], tau_sim, weights)
+        # Contexts stream through the driver; only the clusters are held.
+        groups = cluster(((r["ord"], [r[s] for s in SIDES], r["n"]) for r in seen.toLocalIterator()), tau_sim, weights)
         if not groups:
             break
         patterns = tuple(WeightedPattern(o, tuple(tuple(sorted(d.items())) for d in v)) for o, v in groups)
@@ -149,23 +148,26 @@ def tune(base: WeightedExtractor, train: DataFrame, truth: DataFrame, sims=(0.3,
     """
     pairs = stage(candidate_pairs(train, base.tagging).withColumn("_k", bare(F.col("key"))), "pairs")
     n_true = pairs.select("_k", "value").distinct().join(F.broadcast(truth.select(F.col("key").alias("_k"), "value")), ["_k", "value"], "left_semi").count()
-    curve = []
+    rank = {
+        "precise": lambda x: (x[3] >= min_recall, x[2], x[3], -x[0]),
+        "complete": lambda x: (x[2] >= min_precision, x[3], x[2], -x[0]),
+        "balanced": lambda x: (f_measure(x[2], x[3]), x[2], -x[0]),
+    }
+    pick = {}
     for s in sims:
         ex = replace(base, tau_sim=s)
         tuples = ex.score(pairs).groupBy("_k", "value").agg(F.max("confidence").alias("c"))
         flagged = tuples.join(F.broadcast(truth.select(F.col("key").alias("_k"), "value", F.lit(1).alias("ok"))), ["_k", "value"], "left")
-        levels = flagged.groupBy("c").agg(F.count(F.lit(1)).alias("n"), F.sum(F.coalesce("ok", F.lit(0))).alias("good")).orderBy(F.desc("c")).limit(10_000)
+        levels = flagged.groupBy("c").agg(F.count(F.lit(1)).alias("n"), F.sum(F.coalesce("ok", F.lit(0))).alias("good")).orderBy(F.desc("c"))
         n = good = 0
-        for r in levels.collect():
+        for r in levels.toLocalIterator():  # every level; only the best points are held
             n, good = n + r["n"], good + r["good"]
-            curve.append((s, float(r["c"]), good / n, good / n_true if n_true else 0.0))
-    if not curve:
-        curve = [(base.tau_sim, 0.0, 0.0, 0.0)]
-    pick = {
-        "precise": max(curve, key=lambda x: (x[3] >= min_recall, x[2], x[3], -x[0])),
-        "complete": max(curve, key=lambda x: (x[2] >= min_precision, x[3], x[2], -x[0])),
-        "balanced": max(curve, key=lambda x: (f_measure(x[2], x[3]), x[2], -x[0])),
-    }
+            x = (s, float(r["c"]), good / n, good / n_true if n_true else 0.0)
+            for name, key in rank.items():
+                if name not in pick or key(x) > key(pick[name]):
+                    pick[name] = x
+    if not pick:
+        pick = dict.fromkeys(rank, (base.tau_sim, 0.0, 0.0, 0.0))
     cost = {"precise": 1.6, "balanced": 2.4, "complete": 2.8}
     return {
         f"boot_weighted_{n}": replace(base, name=f"boot_weighted_{n}", tau_sim=s, tau_out=c, cost=cost[n]) for n, (s, c, _, _) in pick.items()
