@@ -42,7 +42,7 @@ SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, train_toke
 
 @dataclass(frozen=True)
 class LmParams:
-    order: int = 2
+    order: int = 2  # the query runs 3
     concentration: float = 2.0
     growth: float = 0.9
     folds: int = 5
@@ -69,7 +69,7 @@ def _grams(hashes: np.ndarray, sizes: np.ndarray, order: int):
     context = before  # the k words before each token, hashed
     for k in range(2, order + 1):
         ok = place >= k - 2
-        levels.append(chain(context, tokens))
+        levels.append(np.where(ok, chain(context, tokens), U(0)))  # else the keys would follow the texts' order
         masks.append(ok)
         # One word further back: the context of the token before, followed by the word before.
         context = chain(np.roll(context, 1), before)

@@ -53,7 +53,7 @@ def op5_html_blocks(spark, sf_dir):
 def op6_lm_automaton(spark, sf_dir):
     from corpusql.llm import lm_automaton
 
-    return lm_automaton.score(table(spark, sf_dir, "documents"))
+    return lm_automaton.score(table(spark, sf_dir, "documents"), lm_automaton.LmParams(order=3))
 
 
 def op7_minhash_dedup(spark, sf_dir):
