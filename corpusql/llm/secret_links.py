@@ -1,7 +1,7 @@
 """Secret scans with multipart credential linking (DataFrame functions only).
 
 Strong parts (assignments, access identifiers, long hexadecimal runs) are reported as they are. Weak
-candidates (logins, pass phrases, bare tokens, endpoints) are reported only if complementary parts
+candidates (logins, pass phrases, endpoints, bare tokens outside all other kinds) are reported only if complementary parts
 lie in the same scope: an identifier needs a secret, a secret needs an identifier or an endpoint, an
 endpoint needs both. Scopes are distances in one text; candidates and parts meet by an interval join
 on scope-sized bins, so that a candidate meets a bounded number of parts however many a text has.
@@ -35,6 +35,13 @@ WEAK = {
     "phrase": ("secret", r"(?i)(?:pwd|pass|credential|auth)[\"']?\x20*[:=]\x20*[\"']?[A-Za-z0-9+/_.=-]{6,}"),
     "endpoint": ("endpoint", r"(?i)(?:[a-z][a-z0-9+]{1,11}://[^\s\"'<>]{3,}|(?:host|endpoint|server)[\"']?\x20*[:=]\x20*[\"']?[A-Za-z0-9.:-]{3,})"),
 }
+#: A bare token: a long run of lower- and upper-case letters and digits, or one of digits and letters of any case alone.
+BARE = (
+    r"(?<![A-Za-z0-9+/_-])(?:(?=[A-Za-z0-9+/_-]*?[a-z])(?=[A-Za-z0-9+/_-]*?[A-Z])(?=[A-Za-z0-9+/_-]*?[0-9])[A-Za-z0-9+/_-]{20,}"
+    r"|(?=[0-9]*[A-Za-z])(?=[A-Za-z]*[0-9])[A-Za-z0-9]{20,}(?![+/_-]))={0,2}"
+)
+#: Other kinds come first, so that no bare token lies inside one of them.
+WEAK["bare"] = ("secret", "|".join(f"(?:{p})" for p in [ASSIGN, ACCESS, HEX, *[p for _, p in WEAK.values()], BARE]))
 KINDS = ["assign", "access", "hex", *WEAK]
 BASE_ROLES = {"assign": "secret", "access": "id", "hex": "secret"}
 
@@ -118,7 +125,13 @@ def find(docs: DataFrame, params: ScanParams = ScanParams(), keep: list[str] | N
         spans_of(text, "access", ACCESS, chunk=params.chunk),
         spans_of(text, "hex", HEX, chunk=params.chunk),
     )
-    weak = F.concat(*[spans_of(text, k, p, chunk=params.chunk) for k, (_, p) in WEAK.items()])
+    own = rf"^(?:{BARE})$"
+    taken = "|".join(rf"^(?:{p})$" for p in [ASSIGN, ACCESS, HEX, *[p for k, (_, p) in WEAK.items() if k != "bare"]])
+    keep_weak = {"bare": lambda h: h.rlike(own) & ~h.rlike(taken)}
+    weak = {k: spans_of(text, k, p, keep_weak.get(k), params.chunk) for k, (_, p) in WEAK.items()}
+    none = F.array().cast("array<struct<start:int,k:int,end:int>>")
+    weak["bare"] = F.when(text.rlike(BARE), weak["bare"]).otherwise(none)
+    weak = F.concat(*weak.values())
     parts = stage(
         docs.select(*(keep or ["doc_id"]), F.array_sort(strong).alias("base"), weak.alias("weak")).withColumn(
             "_row", F.monotonically_increasing_id()
@@ -127,7 +140,6 @@ def find(docs: DataFrame, params: ScanParams = ScanParams(), keep: list[str] | N
     )
     linked = link(parts, params)
     out = parts.join(linked, "_row", "left")
-    none = F.array().cast("array<struct<start:int,k:int,end:int>>")
     return out.select(*(keep or ["doc_id"]), "_row", "base", F.coalesce("linked", none).alias("linked"))
 
 
