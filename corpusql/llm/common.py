@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 
 #: Rows up to which a table of a few numbers per row may be broadcast (16 to 60 MB).
 BROADCAST_ROWS = 500_000
+#: Bytes of Parquet files up to which a staged table may be broadcast.
+BROADCAST_BYTES = 24 << 20
 #: Words are runs of everything but space, tab, line feed, vertical tab, form feed, return.
 WORD = r"[^\x20\x09-\x0D]+"
 SPACE = r"[\x20\x09-\x0D]+"
@@ -31,11 +33,21 @@ def stage(df: DataFrame, name: str) -> DataFrame:
 
 
 def bounded(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """df with a broadcast hint if it has at most that many rows; otherwise as it is, to be shuffled.
+    """df with a broadcast hint if it has few enough rows and bytes; otherwise as it is, to be shuffled.
 
-    df should be cheap to count: a staged table.
+    df should be cheap to count: a staged table, whose bytes are those of its files.
     """
-    return F.broadcast(df) if df.count() <= rows else df
+    plan = df._jdf.queryExecution().optimizedPlan()
+    small = int(str(plan.stats().sizeInBytes())) <= BROADCAST_BYTES
+    return F.broadcast(df) if small and df.count() <= rows else df
+
+
+def spare(df: DataFrame, name: str) -> str:
+    """A column name that df does not have yet."""
+    taken = {c.lower() for c in df.columns}
+    while name in taken:
+        name += "_"
+    return name
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -172,7 +172,7 @@ def test_benchmark_windows_find_copies_and_near_copies(spark, sf):
         (53, f"{noise} {' '.join(base[:20])} {noise}"), (54, f"{noise} {', '.join(base)}."), (55, "so tiny item it is"), (56, noise), (51, " ".join(base)),
     ])
     got = {(r["doc_id"], r["item_id"]) for r in bw.matches(docs, items).collect()}
-    assert got == {(50, 1), (51, 1), (52, 1), (54, 1)} or got == {(50, 1), (51, 1), (52, 1), (54, 1), (55, 2)}
+    assert got == {(50, 1), (51, 1), (52, 1), (54, 1), (55, 2)}
     left = {r["doc_id"] for r in bw.clean(docs, items).collect()}
     assert left >= {53, 56, 3, 4, None} and not left & {50, 51, 52, 54}
     assert bw.matches(empty(spark), items).count() == 0 and bw.matches(docs, items.limit(0)).count() == 0
