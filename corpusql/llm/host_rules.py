@@ -18,7 +18,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from corpusql.llm.common import bounded, let, stage, words
+from corpusql.llm.common import bounded, let, spare, stage, words
 
 MEASURES = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
@@ -159,7 +159,6 @@ def filter_documents(docs: DataFrame, rules: Rules = Rules(), host: str = "sourc
     A row number would tie the result to how the input is read; rejected ids are excluded instead, so
     rows that share a doc_id go together if one of them fails. Null ids stay unless null is rejected.
     """
-    gone = stage(judge(docs, rules, host).where(~F.col("kept")).select("doc_id").distinct(), "rejected")
-    return docs.join(
-        bounded(gone.withColumnRenamed("doc_id", "_gone")), F.col("doc_id").eqNullSafe(F.col("_gone")), "left_anti"
-    )
+    name = spare(docs, "gone")
+    gone = stage(judge(docs, rules, host).where(~F.col("kept")).select(F.col("doc_id").alias(name)).distinct(), "rejected")
+    return docs.join(bounded(gone), F.col("doc_id").eqNullSafe(F.col(name)), "left_anti")

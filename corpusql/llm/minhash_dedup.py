@@ -29,7 +29,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from corpusql.llm.common import bounded, stage
+from corpusql.llm.common import bounded, spare, stage
 from corpusql.llm.wordhash import U, chain, mix, word_hashes
 
 
@@ -363,5 +363,6 @@ def across(inside: DataFrame, labels: DataFrame, sigs: DataFrame, sets: DataFram
 
 def deduplicate(docs: DataFrame, params: DedupParams = DedupParams()) -> DataFrame:
     """docs without the rows that are not the smallest of their component; all columns stay."""
-    gone = stage(classify(docs, params).where(~F.col("kept")).select(F.col("doc_id").alias("_gone")).distinct(), "duplicates")
-    return docs.join(bounded(gone), F.col("doc_id") == F.col("_gone"), "left_anti")
+    name = spare(docs, "gone")
+    gone = stage(classify(docs, params).where(~F.col("kept")).select(F.col("doc_id").alias(name)).distinct(), "duplicates")
+    return docs.join(bounded(gone), F.col("doc_id") == F.col(name), "left_anti")

@@ -194,40 +194,42 @@ def digest(found: DataFrame) -> DataFrame:
 def redact(docs: DataFrame, params: ScanParams = ScanParams(), mask: str = "[secret]") -> DataFrame:
     """docs with every reported span replaced by mask; n_chars follows the text."""
     cols = docs.columns
-    found = find(docs, params, keep=cols)
-
-    def masked(text, spans):
-        # Overlapping spans are merged first, so that each stretch is replaced once.
-        def merge(acc, s):
-            last = F.get(acc, F.size(acc) - 1)
-            apart = (F.size(acc) == 0) | (s["start"] > last["end"])
-            one = F.array(F.struct(s["start"].alias("start"), s["end"].alias("end")))
-            grown = F.array(F.struct(last["start"].alias("start"), F.greatest(last["end"], s["end"]).alias("end")))
-            return F.when(apart, F.concat(acc, one)).otherwise(F.concat(F.slice(acc, F.lit(1), F.size(acc) - 1), grown))
-
-        none = F.array().cast("array<struct<start:int,end:int>>")
-        return let(
-            F.aggregate(spans, none, merge),
-            lambda m: F.concat(
-                F.array_join(
-                    F.transform(
-                        m,
-                        lambda s, i: F.substring(
-                            text,
-                            F.when(i == 0, F.lit(0)).otherwise(F.get(m, i - 1)["end"]) + 1,
-                            s["start"] - F.when(i == 0, F.lit(0)).otherwise(F.get(m, i - 1)["end"]),
-                        ),
-                    ),
-                    mask,
-                ),
-                F.lit(mask),
-                F.substring(text, F.get(m, F.size(m) - 1)["end"] + 1, F.length(text)),
-            ),
-        )
-
+    own = docs.select(F.struct(*[docs[c] for c in cols]).alias("own"), "text")  # so that no name can clash
+    found = find(own, params, keep=["own"])
     spans = F.array_sort(F.concat("base", "linked"))
-    text = F.when(F.size(F.concat("base", "linked")) == 0, F.col("text")).otherwise(masked(F.col("text"), spans))
+    text = F.when(F.size(spans) == 0, F.col("own.text")).otherwise(masked(F.col("own.text"), spans, mask))
+    put = {"text": text} | ({"n_chars": F.length("text").cast("long")} if "n_chars" in cols else {})
     out = found.withColumn("text", text)
-    if "n_chars" in cols:
-        out = out.withColumn("n_chars", F.length("text").cast("long"))
-    return out.select(*cols)
+    return out.select(*[F.col("text") if c == "text" else put[c].alias(c) if c in put else F.col("own")[c].alias(c) for c in cols])
+
+
+def masked(text: Column, spans: Column, mask: str, piece: int = 1024) -> Column:
+    """text with each stretch of overlapping spans replaced once; spans are sorted and not empty.
+
+    The text is cut into pieces once, and a gap between stretches reads the pieces that it touches, so
+    that the work grows with the text and not with its spans times its length.
+    """
+
+    def merge(acc, s):
+        last = F.get(acc, F.size(acc) - 1)
+        apart = (F.size(acc) == 0) | (s["start"] > last["end"])
+        one = F.array(F.struct(s["start"].alias("start"), s["end"].alias("end")))
+        grown = F.array(F.struct(last["start"].alias("start"), F.greatest(last["end"], s["end"]).alias("end")))
+        return F.when(apart, F.concat(acc, one)).otherwise(F.concat(F.slice(acc, F.lit(1), F.size(acc) - 1), grown))
+
+    def between(pieces, a, b):
+        """Code points a to b, end exclusive."""
+        first = F.floor(a / piece).cast("int")
+        touched = F.slice(pieces, first + 1, F.floor(b / piece).cast("int") - first + 1)
+        return F.substring(F.array_join(touched, ""), a - first * piece + 1, b - a)
+
+    def written(x):
+        m, pieces, n = x["stretches"], x["pieces"], x["n"]
+        before = lambda i: F.when(i == 0, F.lit(0)).otherwise(F.get(m, i - 1)["end"])
+        gaps = F.transform(m, lambda s, i: between(pieces, before(i), s["start"]))
+        return F.array_join(F.concat(gaps, F.array(between(pieces, before(F.size(m)), n))), mask)
+
+    none = F.array().cast("array<struct<start:int,end:int>>")
+    cut = F.regexp_extract_all(text, F.lit(f"(?s).{{1,{piece}}}"), F.lit(0))
+    parts = F.struct(F.aggregate(spans, none, merge).alias("stretches"), cut.alias("pieces"), F.length(text).alias("n"))
+    return let(parts, written)
