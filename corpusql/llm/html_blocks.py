@@ -5,8 +5,8 @@ of its neighbours, and whether it lies in a marked container (navigation, advert
 by tag, role or class) or in a marked article. A tree grown on a small labelled table of such
 features decides which blocks are main text; decoded blocks are joined in page order.
 
-Defined cases: null or empty html gives an empty text; unclosed and unknown tags are tolerated, an
-unfinished tag at the end is dropped; broken character references stay as they are; pages of any
+Defined cases: null or empty html gives an empty text; unclosed and unknown tags are tolerated, a tag
+with an unclosed quote ends at its first ">", an unfinished tag at the end is dropped; broken character references stay as they are; pages of any
 length are read whole; repeated rows are extracted one by one; an empty table gives an empty result.
 """
 
@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import html as htmllib
 import re
+from collections import Counter
 from dataclasses import dataclass
 
 import numpy as np
@@ -36,16 +37,16 @@ BOILER_ROLES = set("navigation banner contentinfo complementary search form dial
 #: Parts of class names and ids, between the ends, spaces, hyphens and underscores.
 BOILER_NAMES = re.compile(
     r"(?:^|[\s_-])(?:ads?|advert\w*|adsense|adslot|banner|sponsor\w*|promo\w*|cookie\w*|consent|gdpr|notice\w*|alert\w*|popup|"
-    r"modal|newsletter|subscri\w*|sidebar\w*|side|widget\w*|related|recommend\w*|comment\w*|repl(?:y|ies)|discussion|"
+    r"modal|newsletter|subscri\w*|sidebar\w*|side|widget\w*|related(?![-_]works?)|recommend\w*|comment\w*|repl(?:y|ies)|discussion|"
     r"disqus|respond|nav\w*|menu\w*|breadcrumbs?|header|masthead|footer|copyright|share|sharing|social|login|signup|"
     r"search|pagination|pager|toolbar|skip)(?:$|[\s_-])",
     re.I,
 )
 MAIN_NAMES = re.compile(r"(?:^|[\s_-])(?:article|content|post|entry|story|main|body)(?:$|[\s_-])", re.I)
-SOFT = {"html", "body", "main", "article"}  # their class names tell nothing about the text inside
+SOFT = {"html", "body", "main", "article", "blockquote", "pre"}  # their class names tell nothing about the text inside
 TOKEN = re.compile(
     rf"<!--.*?(?:--!?>|\Z)|<!\[CDATA\[.*?\]\]>|<[!?][^>]*>|<({RAW})\b[^>]*>.*?(?:</\1\s*>|\Z)"
-    r"|<(/?)([a-zA-Z][^\s/>]*)([^>\"']*(?:(?:\"[^\"]*\"|'[^']*')[^>\"']*)*)>|<[/a-zA-Z!?][^<>]*\Z",
+    r"|<(/?)([a-zA-Z][^\s/>]*)([^>\"']*(?:(?:\"[^\"]*\"|'[^']*')[^>\"']*)*|[^>]*)>|<[/a-zA-Z!?][^<>]*\Z",
     re.S | re.I,
 )
 ATTR = re.compile(r"(?:class|id|role|hidden|aria-hidden)(?:\s*=\s*(?:\"[^\"]*\"|'[^']*'|[^\s\"'>]+))?", re.I)
@@ -144,6 +145,7 @@ def blocks(page: str) -> list[Block]:
     """The page's text blocks in order, text decoded and with single spaces."""
     out: list[Block] = []
     stack: list[tuple[str, int, int]] = []  # open containers with what they inherit
+    depth: Counter[str] = Counter()  # of each tag on the stack
     parts: list[str] = []
     marked = article = 0
     linked = total = 0
@@ -165,8 +167,14 @@ def blocks(page: str) -> list[Block]:
         if in_link:
             linked += n
 
+    def enter(tag: str, marked: int, article: int):
+        stack.append((tag, marked, article))
+        depth[tag] += 1
+
     at = 0
     for m in TOKEN.finditer(page):
+        if m.start() < at:  # inside a marked block that is already read
+            continue
         if m.start() > at:
             take(page[at : m.start()])
         at = m.end()
@@ -185,23 +193,22 @@ def blocks(page: str) -> list[Block]:
         if m[2]:
             if not inline:
                 flush()
-            if tag in CONTAINER or (inline and any(s[0] == tag for s in stack)):
-                k = len(stack) - 1
-                while k >= 0 and stack[k][0] != tag:
-                    k -= 1
-                if k >= 0:
-                    flush()
-                    del stack[k:]
-                    marked, article = stack[-1][1:] if stack else (0, 0)
+            if depth[tag]:
+                flush()
+                last = None
+                while last != tag:
+                    last = stack.pop()[0]
+                    depth[last] -= 1
+                marked, article = stack[-1][1:] if stack else (0, 0)
             continue
         if inline:
             own = _marks(tag, attrs)[0] if attrs or tag == "button" else False
             if own and not attrs.endswith("/"):  # a marked inline element is cut out
                 flush()
-                stack.append((tag, 1, article))
+                enter(tag, 1, article)
                 marked = 1
-            elif any(s[0] == tag for s in stack):
-                stack.append((tag, marked, article))
+            elif depth[tag]:
+                enter(tag, marked, article)
             continue
         flush()
         in_link = False if tag in CONTAINER else in_link
@@ -209,7 +216,7 @@ def blocks(page: str) -> list[Block]:
             own, main = _marks(tag, attrs)
             marked, article = int(marked or own), int(article or main)
             if not attrs.endswith("/"):
-                stack.append((tag, marked, article))
+                enter(tag, marked, article)
         elif attrs and tag in ("p", "li", "td", "tr", "th", "h1", "h2", "h3", "h4", "h5", "h6") and _marks(tag, attrs)[0]:
             # These may stay unclosed: the mark holds for the block itself.
             end = TOKEN.search(page, at)
