@@ -5,9 +5,10 @@ off to one set of shared continuation counts, so that an expression that neither
 nothing. As the shared part cancels in the ratio, a scorer needs two tables only: the log ratio of
 each seen n-gram, and that of the back-off weights of each seen context.
 
-A document's evidence is the length-normalised difference of log-likelihoods, over the whole text and
-at its strongest expressions; a logistic curve, fitted on labelled rows kept out of the counts, turns
-it into a score. Counts and curve use labelled rows of folds other than 0 only, at most `max_rows` of
+A document's evidence is the difference of its log-likelihoods by letter over the whole text, the
+likelihood ratio of one toxic expression at an unknown place, and the log ratios of its strongest
+expressions, both normalised by the number of distinct words; a logistic curve, fitted on labelled rows
+kept out of the counts, turns it into a score. Counts and curve use labelled rows of folds other than 0 only, at most `max_rows` of
 each class, chosen by a hash of the id. Every document is scored over its whole text.
 
 Defined cases: null, empty or wordless texts have no evidence and get the curve's value at zero;
@@ -20,7 +21,7 @@ from __future__ import annotations
 import heapq
 import math
 import re
-from collections import defaultdict
+from collections import Counter, defaultdict
 from dataclasses import dataclass
 
 import numpy as np
@@ -35,14 +36,13 @@ LETTERS = re.compile(r"[^\W\d_]+")
 @dataclass(frozen=True)
 class ToxicParams:
     order: int = 4
-    strongest: int = 3  # expressions whose evidence is summed
+    strongest: int = 4  # expressions whose evidence is summed
     discount: float = 0.75
     single: float = 0.9  # discount of what a class has seen in one document only
     folds: int = 5
     held_out: int = 0
     curve_fold: int = 1
     max_rows: int = 10_000  # labelled rows of each class for the counts, and as many for the curve
-    max_grams: int = 1_000_000  # most frequent n-grams of that sample
     cache: int = 300_000
 
 
@@ -136,7 +136,9 @@ def tables(rows, params: ToxicParams) -> tuple[dict[str, float], dict[str, float
 
 
 class Scorer:
-    """Evidence of texts: mean log ratio by letter, that of the strongest expression and of the few strongest, log length."""
+    """Evidence of texts: log ratio by letter; log of the mean ratio of distinct words, as if one of them, at
+    an unknown place, came from the other class; sum of the few strongest log ratios; log of the number of
+    distinct words, by which the strongest of ordinary words rise."""
 
     def __init__(self, seen, contexts, params: ToxicParams):
         self.seen, self.contexts, self.params, self.known = seen, contexts, params, {}
@@ -149,19 +151,21 @@ class Scorer:
         return value
 
     def evidence(self, text: str | None) -> tuple[float, float, float, float]:
-        known, total, letters, high = self.known, 0.0, 0, []
-        for w in set(LETTERS.findall((text or "").lower())):
+        known, total, letters, values = self.known, 0.0, 0, []
+        for w, n in Counter(LETTERS.findall((text or "").lower())).items():
             v = known.get(w)
             if v is None:
                 v = known[w] = self.word(w)
-            total += v
-            letters += len(w)
-            if v > 2.0:
-                high.append(v)
+            total += n * v
+            letters += n * len(w)
+            values.append(v)
         if len(known) > self.params.cache:
             known.clear()
-        top = heapq.nlargest(self.params.strongest, high)
-        return total / max(letters, 1), top[0] if top else 0.0, sum(top), math.log1p(letters)
+        if not values:
+            return 0.0, 0.0, 0.0, 0.0
+        top = heapq.nlargest(self.params.strongest, values)
+        mean = top[0] + math.log(sum(math.exp(v - top[0]) for v in values) / len(values))
+        return total / letters, mean, float(sum(v for v in top if v > 0)), math.log(len(values))
 
 
 def fit_curve(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -195,8 +199,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, params: ToxicParams, par
 def count_tables(docs: DataFrame, labels: DataFrame, params: ToxicParams, part: str):
     """Broadcast (seen, contexts) of one part of the labelled rows, or None if it lacks a class."""
     counts = count_grams(labelled_sample(docs, labels, params, part), params)
-    top = counts.orderBy(F.desc(F.col("ordinary") + F.col("toxic")), "gram").limit(params.max_grams)
-    rows = [tuple(r) for r in top.collect()]
+    rows = sorted(tuple(r) for r in counts.collect())  # as many as the bounded sample's letters allow
     if not any(r[1] for r in rows) or not any(r[2] for r in rows):
         return None
     return docs.sparkSession.sparkContext.broadcast(tables(rows, params))
@@ -209,7 +212,7 @@ def train(docs: DataFrame, labels: DataFrame, params: ToxicParams = ToxicParams(
         rows = evidence(labelled_sample(docs, labels, params, "curve"), "toxic", "int", part, params).collect()
         got = np.array([(*r["evidence"], r["toxic"]) for r in rows])
     if not len(got) or len(set(got[:, -1])) < 2:  # no curve rows: a fixed curve, half at 8 nats
-        curve = (np.array([0.0, 1.0, 0.0, 0.0, 0.0]), np.array([0.0, 8.0, 0.0, 0.0]), np.ones(4))
+        curve = (np.array([0.0, 0.0, 1.0, 0.0, 0.0]), np.array([0.0, 0.0, 8.0, 0.0]), np.ones(4))
     else:
         curve = fit_curve(got[:, :-1], got[:, -1])
     if part is not None:
@@ -244,5 +247,5 @@ def score(docs: DataFrame, labels: DataFrame, params: ToxicParams = ToxicParams(
     p = 1 / (1 + F.exp(-z))
     out = evidence(docs, "doc_id", "long", model, params)
     return out.select(
-        "doc_id", held, p.alias("score"), (p >= 0.5).cast("int").alias("predicted"), F.get("evidence", F.lit(1)).alias("strongest")
+        "doc_id", held, p.alias("score"), (p >= 0.5).cast("int").alias("predicted"), F.get("evidence", F.lit(2)).alias("strongest")
     )
