@@ -13,7 +13,8 @@ sends its distinct n-grams, with their counts in its training documents, to the
 space; a shard adds them up and answers each block with the totals of what it has asked for. Only
 cells that hold n-grams are sent, so that their number is bounded by the n-grams of the blocks and not
 by blocks times shards. Four totals over all words go to every block. So each task holds its own
-block's part of the automaton and no table of all words is ever in one place.
+block's part of the automaton and no table of all words is ever in one place. Keys of n-grams of two
+words and more have as many bits as the input needs (`key_bits`), so that messages stay small.
 
 Defined cases: null or empty text is its end token; a word unseen in training counts 0 and is scored
 as unknown; without training documents all words are unknown and weigh as one class; repeated rows are
@@ -88,18 +89,27 @@ def _contexts(levels, masks, stops, lengths):
     return out
 
 
-def _cells(keys: np.ndarray, n: int):
+def key_bits(size: int, spare: int = 20) -> int:
+    """Bits of the keys of n-grams of two words and more, for texts of so many bytes.
+
+    A key meets another n-gram's by chance with a probability of at most 2 ** -spare, up to 64 bits.
+    """
+    return min(64, spare + max(size, 1).bit_length())
+
+
+def _cells(keys: np.ndarray, n: int, bits: int = 64):
     """(shard, from, to) of each piece of a rising key array that one of n equal ranges of the key space holds."""
     if not len(keys):
         return []
-    shard = np.minimum(keys // U((1 << 64) // n), U(n - 1)) if n > 1 else np.zeros(len(keys), dtype=U)
+    shard = np.minimum(keys // U((1 << bits) // n), U(n - 1)) if n > 1 else np.zeros(len(keys), dtype=U)
     start = np.flatnonzero(np.r_[True, shard[1:] != shard[:-1]])
     return zip(shard[start].tolist(), start.tolist(), [*start[1:].tolist(), len(keys)])
 
 
-def _block_keys(texts, params: LmParams):
+def _block_keys(texts, params: LmParams, bits: int = 64):
     hashes, sizes = word_hashes(texts)
     levels, masks, lengths, stops = _grams(hashes, sizes, params.order)
+    levels[1:] = [x >> U(64 - bits) for x in levels[1:]]
     uniques = []
     for level, ok in zip(levels, masks):
         u, inv = np.unique(level, return_inverse=True)
@@ -112,7 +122,7 @@ def score(docs: DataFrame, params: LmParams = LmParams()) -> DataFrame:
     spark = docs.sparkSession
     total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n_blocks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), math.ceil(total / params.block_bytes))
-    n_shards = n_blocks
+    n_shards, bits = n_blocks, key_bits(total)
     held = fold(F.col("doc_id"), params.folds) == params.held_out
     src = docs.select(
         F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text"), F.coalesce(held, F.lit(False)).alias("held_out"),
@@ -124,12 +134,12 @@ def score(docs: DataFrame, params: LmParams = LmParams()) -> DataFrame:
 
         block = group.column("block")[0].as_py()
         train = ~np.asarray(group.column("held_out").to_pylist(), dtype=bool)
-        _, masks, lengths, _, uniques = _block_keys(group.column("text").to_pylist(), params)
+        _, masks, lengths, _, uniques = _block_keys(group.column("text").to_pylist(), params, bits)
         counted = np.repeat(train, lengths)
         rows = {"shard": [], "block": [], "sent_keys": [], "sent_counts": []}
         for k, ((u, inv), ok) in enumerate(zip(uniques, masks)):
             n = np.bincount(inv[counted & ok], minlength=len(u)).astype(np.uint32)
-            for s, a, b in _cells(u, n_shards):
+            for s, a, b in _cells(u, n_shards, bits if k else 64):
                 rows["shard"].append(k * n_shards + s)
                 rows["block"].append(block)
                 rows["sent_keys"].append(pack_sorted(u[a:b]))
@@ -173,7 +183,7 @@ def score(docs: DataFrame, params: LmParams = LmParams()) -> DataFrame:
 
         if not group.num_rows:
             return pa.table([pa.array([], t) for t in _TYPES(pa)], names=_NAMES)
-        levels, masks, lengths, stops, uniques = _block_keys(group.column("text").to_pylist(), params)
+        levels, masks, lengths, stops, uniques = _block_keys(group.column("text").to_pylist(), params, bits)
         shards = answers.column("shard").to_numpy()
         order = np.argsort(shards)
         shards, ranked = shards[order], answers.take(pa.array(order))

@@ -41,3 +41,13 @@ def test_lm_keys_do_not_follow_the_order_of_texts():
     texts = ["a b c", "d", "", "e f g h", "a b"]
     keys = [[u.tolist() for u, _ in lm._block_keys(t, lm.LmParams(order=4))[-1]] for t in (texts, texts[::-1])]
     assert keys[0] == keys[1]
+
+
+def test_lm_keys_are_as_long_as_the_input_needs():
+    assert lm.key_bits(0) == 21 and lm.key_bits(1 << 28) == 49 and lm.key_bits(10**14) == 64
+    u = lm._block_keys(["a b c a b d"], lm.LmParams(order=3), 40)[-1]
+    assert all(int(x.max()) < 1 << 40 for x, _ in u[1:]) and [len(x) for x, _ in u] == [5, 6, 7]
+    for bits in (40, 64):
+        keys = np.sort(np.random.default_rng(1).integers(0, 1 << (bits - 1), 500, dtype=np.uint64) * np.uint64(2))
+        cells = list(lm._cells(keys, 7, bits))
+        assert [a for _, a, _ in cells] == [0, *[b for *_, b in cells[:-1]]] and cells[-1][2] == 500 and all(0 <= s < 7 for s, *_ in cells)
