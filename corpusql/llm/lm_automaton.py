@@ -113,7 +113,7 @@ def _block_keys(texts, params: LmParams, bits: int = 64):
     uniques = []
     for level, ok in zip(levels, masks):
         u, inv = np.unique(level, return_inverse=True)
-        uniques.append((u, inv))
+        uniques.append((u, inv.astype(np.int32)))
     return levels, masks, lengths, stops, uniques
 
 

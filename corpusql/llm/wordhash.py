@@ -23,34 +23,56 @@ def chain(left: np.ndarray, right: np.ndarray) -> np.ndarray:
     return mix(left * U(0x9E3779B97F4A7C15) + right)
 
 
-def word_hashes(texts) -> tuple[np.ndarray, np.ndarray]:
+def word_hashes(texts, piece: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of all words of the texts, A-Z lower-cased, and the number of words of each text.
 
-    Bytes are split: ASCII white space is the words' separators, and only A-Z are lower-cased.
+    Bytes are split: ASCII white space is the words' separators, and only A-Z are lower-cased. Words are
+    held as objects for about a piece of bytes (or one longer text) at a time.
     """
-    lists = [t.encode("utf-8", "surrogatepass").lower().split() if t else [] for t in texts]
-    sizes = np.fromiter(map(len, lists), dtype=np.int64, count=len(lists))
-    flat = np.empty(int(sizes.sum()), dtype=object)
+    hashed, sizes, lists, held = [], [], [], 0
+    for t in texts:
+        data = t.encode("utf-8", "surrogatepass").lower() if t else b""
+        lists.append(data.split())
+        sizes.append(len(lists[-1]))
+        held += len(data)
+        if held >= piece:
+            hashed.append(_hashed(lists))
+            lists, held = [], 0
+    hashed.append(_hashed(lists))
+    return np.concatenate(hashed), np.array(sizes, dtype=np.int64)
+
+
+def _hashed(lists: list[list[bytes]]) -> np.ndarray:
+    flat = np.empty(sum(map(len, lists)), dtype=object)
     at = 0
     for x in lists:
         flat[at : at + len(x)] = x
         at += len(x)
-    del lists
     if not len(flat):
-        return np.empty(0, dtype=U), sizes
+        return np.empty(0, dtype=U)
     codes, distinct = pd.factorize(flat)
-    hashed = np.fromiter(map(xxhash.xxh64_intdigest, distinct), dtype=U, count=len(distinct))
-    return hashed[codes], sizes
+    return np.fromiter(map(xxhash.xxh64_intdigest, distinct), dtype=U, count=len(distinct))[codes]
 
 
 def planes(x: np.ndarray) -> bytes:
-    """Bytes of an integer array, equal places together, so that small numbers compress well."""
-    return np.ascontiguousarray(x).view(np.uint8).reshape(len(x), x.dtype.itemsize).T.tobytes()
+    """Bytes of an unsigned array, equal places together, so that small numbers compress well.
+
+    The first byte is the number of places that follow; higher ones hold nothing but zeros.
+    """
+    if not len(x):
+        return b"\0"
+    k = max((int(x.max()).bit_length() + 7) // 8, 1)
+    return bytes([k]) + np.ascontiguousarray(x).view(np.uint8).reshape(len(x), x.dtype.itemsize).T[:k].tobytes()
 
 
 def unplanes(data: bytes, dtype) -> np.ndarray:
-    size = np.dtype(dtype).itemsize
-    return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(size, -1).T).view(dtype).ravel()
+    k, size = data[0], np.dtype(dtype).itemsize
+    if not k:
+        return np.empty(0, dtype=dtype)
+    held = np.frombuffer(data, np.uint8, offset=1).reshape(k, -1)
+    out = np.zeros((held.shape[1], size), dtype=np.uint8)
+    out[:, :k] = held.T
+    return out.view(dtype).ravel()
 
 
 def pack_sorted(x: np.ndarray) -> bytes:

@@ -5,6 +5,7 @@ import numpy as np
 
 from corpusql.llm import lm_automaton as lm
 from corpusql.llm import registry
+from corpusql.llm import wordhash as wh
 
 from .helpers import LOWER, WORD
 from .test_python_ops import fold
@@ -51,3 +52,14 @@ def test_lm_keys_are_as_long_as_the_input_needs():
         keys = np.sort(np.random.default_rng(1).integers(0, 1 << (bits - 1), 500, dtype=np.uint64) * np.uint64(2))
         cells = list(lm._cells(keys, 7, bits))
         assert [a for _, a, _ in cells] == [0, *[b for *_, b in cells[:-1]]] and cells[-1][2] == 500 and all(0 <= s < 7 for s, *_ in cells)
+
+
+def test_planes_and_pieces_round_trip():
+    for x in ([], [0], [0, 0, 0], [1, 255], [256, 0, 1], [2**64 - 1, 0], [2**40]):
+        a = np.array(x, dtype=np.uint64)
+        assert (wh.unplanes(wh.planes(a), np.uint64) == a).all() and len(wh.planes(a)) <= 1 + 8 * len(a)
+        b = (a % np.uint64(2**32)).astype(np.uint32)
+        assert (wh.unplanes(wh.planes(b), np.uint32) == b).all()
+    texts = ["A b c", None, "", " d\te ", "f " * 50, "g"]
+    for piece in (1, 7, 1 << 20):
+        assert all((x == y).all() for x, y in zip(wh.word_hashes(texts, piece), wh.word_hashes(texts)))
