@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 BROADCAST_ROWS = 500_000
+BROADCAST_BYTES = 24 << 20
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -26,8 +27,10 @@ def stage(df: DataFrame, name: str, *keys: str) -> DataFrame:
 
 
 def bounded(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """A broadcast hint for a staged table of at most that many rows; larger ones are shuffled."""
-    return F.broadcast(df) if df.count() <= rows else df
+    """A broadcast hint for a staged table of few enough rows and bytes of files; larger ones are shuffled."""
+    plan = df._jdf.queryExecution().optimizedPlan()
+    small = int(str(plan.stats().sizeInBytes())) <= BROADCAST_BYTES
+    return F.broadcast(df) if small and df.count() <= rows else df
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from corpusql.functions.staging import bounded, shared_dir
+from corpusql.functions.staging import bounded, shared_dir, stage
 from corpusql.functions.text import tokens, words_of
 
 BLOCK = 65_536
@@ -88,7 +88,7 @@ def search_phrase(index: Index, corpus: DataFrame, phrase: str) -> DataFrame:
 def search_phrases(index: Index, corpus: DataFrame, phrases: DataFrame) -> DataFrame:
     """(qid, doc_id) for many phrases given as (qid, phrase): candidates by each one's rarest word.
 
-    Texts are read once; a text meets only the phrases whose rarest word it holds.
+    Texts are read once; only candidates' texts go on, and a text meets only the phrases whose rarest word it holds.
     """
     flat = phrases.select("qid", "phrase", F.explode(F.array_distinct(tokens(F.col("phrase")))).alias("token"))
     stats = index.token_stats
@@ -96,9 +96,10 @@ def search_phrases(index: Index, corpus: DataFrame, phrases: DataFrame) -> DataF
     # A phrase with a word that no document holds has no hit: the inner join below drops it.
     rare = known.groupBy("qid", "phrase").agg(F.min_by("token", F.struct(F.coalesce("df", F.lit(0)), "token")).alias("token"))
     rare = rare.withColumn("part", part_of(F.col("token"), index.parts))
-    cand = index.postings.join(rare, ["part", "token"]).select("qid", "phrase", F.explode("doc_ids").alias("doc_id"))
+    cand = stage(index.postings.join(rare, ["part", "token"]).select("qid", "phrase", F.explode("doc_ids").alias("doc_id")), "candidates")
+    texts = corpus.select("doc_id", "text").join(bounded(cand.select("doc_id").distinct()), "doc_id", "left_semi")
     return (
-        cand.join(corpus.select("doc_id", "text"), "doc_id")
+        cand.join(texts, "doc_id")
         .where(F.contains(F.lower("text"), F.lower("phrase"))).select("qid", "doc_id")
     )
 

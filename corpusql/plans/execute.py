@@ -5,7 +5,7 @@ from __future__ import annotations
 import time
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from corpusql.functions.staging import stage
@@ -14,7 +14,8 @@ from corpusql.operators import retrieve as R
 from corpusql.operators import view as V
 from corpusql.operators.sampling import SampleParams, hash_order
 from corpusql.plans.optimizer import Strategy
-from corpusql.plans.spj import SpjQuery, conditioned, needed_relations
+from corpusql.plans.spj import FULL_SCAN, SpjQuery, conditioned, needed_relations
+from corpusql.plans.stats import unit_cost
 
 
 @dataclass
@@ -29,13 +30,11 @@ class Result:
 
 def ids_of(engine, q: SpjQuery, pick) -> DataFrame | None:
     """Ids of the documents that a pick retrieves; None for all."""
-    from corpusql.plans.spj import FULL_SCAN
-
     if pick.retrieval == FULL_SCAN:
         return None
     rel = engine.catalog.relations[pick.relation]
     consts = [t for _, t in conditioned(q, rel)]
-    return R.retrieve(pick.retrieval, engine.index, engine.corpus, engine.learned[pick.relation, pick.extractor], consts)
+    return R.retrieve(pick.retrieval, engine.index, engine.corpus, engine.learned.get((pick.relation, pick.extractor), []), consts)
 
 
 def extract(engine, pick, docs: DataFrame, cache: "ExtractionCache | None" = None) -> DataFrame:
@@ -53,6 +52,24 @@ def execute(
     where relations retrieve the same documents by a full scan.
     """
     began = time.perf_counter()
+    scan = engine.memo is not None and within is None and cache is None and all(p.retrieval == FULL_SCAN for p in strategy.picks)
+    if scan and (strategy, options) in engine.memo:
+        cleaned, canon, n_docs, unit = engine.memo[strategy, options]
+    else:
+        cleaned, canon, n_docs, unit = cleaned_relations(engine, q, strategy, options, cache, within, share_scan)
+        if scan:
+            cleaned = {n: stage(df, f"clean-{n}") for n, df in cleaned.items()}
+            engine.memo[strategy, options] = cleaned, canon, n_docs, unit
+    key = engine.catalog.key_of(q.view)
+    asked = q
+    if reconcile_constants and canon is not None:
+        asked = map_constants(q, canon, key)
+    view = V.build_view([cleaned[r.name] for r in needed_relations(q, engine.catalog) if r.name in cleaned], key, asked.where)
+    return Result(V.answer(view, asked), strategy, n_docs, unit, time.perf_counter() - began, canon)
+
+
+def cleaned_relations(engine, q: SpjQuery, strategy: Strategy, options: C.CleaningOptions, cache, within, share_scan: bool):
+    """Retrieval, extraction and cleaning: (relations, canonical names or None, documents per relation, unit seconds)."""
     raws, n_docs, unit, fetched = {}, {}, 0.0, {}
     for p in strategy.picks:
         ids = ids_of(engine, q, p)
@@ -63,17 +80,19 @@ def execute(
             fetched[key] = R.fetch(engine.corpus, ids)
         docs = fetched[key]
         ex = engine.extractors[p.relation, p.extractor]
-        cost = engine.cost_of(docs, ex).agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("retrieve_s") + F.col("extract_s")).alias("s")).first()
+        counted = [F.count(F.lit(1)).alias("n"), F.sum(F.col("retrieve_s") + F.col("extract_s")).alias("s")]
+        if engine.clock == "unit" and cache is None:  # counted while the texts pass by: they are read once
+            spent = Observation()
+            docs = unit_cost(docs, ex.cost, "text").observe(spent, *counted)
+            raws[p.relation] = stage(extract(engine, p, docs), f"raw-{p.relation}")
+            cost = spent.get
+        else:
+            cost = engine.cost_of(docs, ex).agg(*counted).first()
+            raws[p.relation] = stage(extract(engine, p, docs, cache), f"raw-{p.relation}")
         n_docs[p.relation], unit = cost["n"], unit + (cost["s"] or 0.0)
-        raws[p.relation] = stage(extract(engine, p, docs, cache), f"raw-{p.relation}")
     rels = {r.name: r for r in needed_relations(q, engine.catalog) if r.name in raws}
-    key = next(iter(rels.values())).key
-    cleaned, canon = C.clean(raws, key, {n: r.attrs for n, r in rels.items()}, options)
-    asked = q
-    if reconcile_constants and canon is not None:
-        asked = map_constants(q, canon, key)
-    view = V.build_view([cleaned[n] for n in rels], key, asked.where)
-    return Result(V.answer(view, asked), strategy, n_docs, unit, time.perf_counter() - began, canon)
+    cleaned, canon = C.clean(raws, next(iter(rels.values())).key, {n: r.attrs for n, r in rels.items()}, options)
+    return cleaned, canon, n_docs, unit
 
 
 def map_constants(q: SpjQuery, canon: DataFrame, key: tuple[str, ...]) -> SpjQuery:

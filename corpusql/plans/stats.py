@@ -137,10 +137,10 @@ def hit_counter(index: S.Index):
     return lambda consts: S.count_hits(index, [w for c in consts for w in words_of(c)])
 
 
-def unit_cost(docs: DataFrame, cost: float) -> DataFrame:
-    """doc_id, retrieve_s, extract_s by characters: the same everywhere, for tests and comparisons."""
+def unit_cost(docs: DataFrame, cost: float, *keep: str) -> DataFrame:
+    """doc_id, kept columns, retrieve_s, extract_s by characters: the same everywhere, for tests and comparisons."""
     n = F.length("text")
-    return docs.select("doc_id", (1 + n / 1e4).alias("retrieve_s"), (F.lit(cost) * n / 1e3).alias("extract_s"))
+    return docs.select("doc_id", *keep, (1 + n / 1e4).alias("retrieve_s"), (F.lit(cost) * n / 1e3).alias("extract_s"))
 
 
 def preprocess(engine, params: SampleParams = SampleParams(), reuse_samples: bool = True) -> StatsCatalog:
@@ -264,10 +264,11 @@ def paired_t(pairs: list[tuple[float, float]]) -> float:
     return math.inf if sd == 0 and mean > 0 else 0.0 if sd == 0 else mean / (sd / math.sqrt(m))
 
 
-def cooccurrence(engine, values: DataFrame, prom: dict, most: int = 40, alpha: float = 0.05, effect: float = 0.5) -> dict:
-    """For each relation attribute and extractor: do constants appear in promising documents far more than by chance?
+def cooccurrence(engine, values: DataFrame, prom: dict, most: int = 40, alpha: float = 0.05, effect: float = 0.0) -> dict:
+    """For each relation attribute and extractor: do constants appear in promising documents more than by chance?
 
-    A paired t test of observed joint hits against those of independence, and a least share of joint hits.
+    A paired t test of observed joint hits against those of independence; effect can ask for a least share
+    of joint hits besides.
     """
     index, out = engine.index, {}
     for r in engine.catalog.relations.values():

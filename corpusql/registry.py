@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
 from corpusql import evaluate as E
-from corpusql import workload
+from corpusql import workload, workload_runs
 from corpusql.functions import measures as M
 from corpusql.functions.staging import stage, table
 from corpusql.functions.text import sql_h32, tokens
@@ -400,6 +400,9 @@ def verify_safe_patterns(spark, sf_dir):
     return verify(t, "supplier", "nation", ["{key} keeps its head office in {value}."], S.build_index(d), d)
 
 
+workload_runs.register(query, _SQL_VECTORS, _SQL_CLOSURE, _sql_vote)
+
+
 # --- statistics and cost model ---------------------------------------------------------------------------
 
 _SAMPLED = f"{sql_h32(chr(39) + 's|' + chr(39) + ' || CAST(doc_id AS VARCHAR)')} % 4 = 0"

@@ -30,20 +30,44 @@ class Engine:
     learned: dict = field(default_factory=dict)  # (relation, name) -> keyword queries
     stats: stats.StatsCatalog | None = None
     clock: str = "unit"
+    batches: int = 8  # of the wall clock
+    memo: dict | None = None  # cleaned relations of full scans, which hold for any query; None keeps nothing
     preprocess_seconds: float = 0.0
 
     def cost_of(self, docs: DataFrame, extractor) -> DataFrame:
-        """doc_id, retrieve_s, extract_s. The wall clock's averages come from one timed pass over docs."""
+        """doc_id, retrieve_s, extract_s by the engine's clock.
+
+        The wall clock times hashed batches of docs. A document has its batch's mean, whose distance from
+        the mean of all is widened by the root of a batch's size, as far as no time falls below a tenth of
+        the mean: so the spread is about that of documents.
+        """
         if self.clock == "unit":
             return stats.unit_cost(docs, extractor.cost)
-        t = time.perf_counter()
-        docs.write.format("noop").mode("overwrite").save()
-        read = time.perf_counter() - t
-        t = time.perf_counter()
-        extractor.apply(docs).write.format("noop").mode("overwrite").save()
-        run = max(time.perf_counter() - t - read, 0.0)
-        n = max(docs.count(), 1)
-        return docs.select("doc_id", F.lit(read / n).alias("retrieve_s"), F.lit(run / n).alias("extract_s"))
+        number = F.pmod(F.xxhash64("doc_id"), F.lit(self.batches)).cast("int")
+        docs = stage(docs.select("doc_id", "text", number.alias("batch")), "timed", "batch")
+        sizes = {r["batch"]: r["count"] for r in docs.groupBy("batch").count().collect()}
+
+        def seconds(df):
+            t = time.perf_counter()
+            df.write.format("noop").mode("overwrite").save()
+            return time.perf_counter() - t
+
+        seconds(extractor.apply(docs.limit(1)))  # code is compiled before it is timed
+        rows = []
+        for b, n in sizes.items():
+            part = docs.where(F.col("batch") == b)
+            read = seconds(part)
+            rows.append((b, n, read / n, max(seconds(extractor.apply(part)) - read, 0.0) / n))
+        total = max(sum(sizes.values()), 1)
+        wide = [[r[0] for r in rows]]
+        for i in (2, 3):
+            mean, least = sum(r[1] * r[i] for r in rows) / total, min((r[i] for r in rows), default=0.0)
+            factor = (total / max(len(rows), 1)) ** 0.5
+            factor = min(factor, 0.9 * mean / (mean - least)) if mean > least else 1.0
+            wide.append([mean + (r[i] - mean) * max(factor, 1.0) for r in rows])
+        wide = list(zip(*wide))
+        timed = self.spark.createDataFrame(wide, "batch int, retrieve_s double, extract_s double")
+        return docs.select("doc_id", "batch").join(F.broadcast(timed), "batch").drop("batch")
 
     def preprocess(self, params: SampleParams = SampleParams()) -> "Engine":
         t = time.perf_counter()
