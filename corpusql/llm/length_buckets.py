@@ -3,8 +3,8 @@
 A global histogram of lengths (a bounded number of bins, whatever the input) is summed by Spark; a
 dynamic program over it chooses the bucket boundaries with the least padding; inside each bucket
 documents are numbered over the whole bucket, without gathering it in one task, and cut into batches
-of a token budget. Lengths are counted in words plus one end token by default; any long column can
-be given instead.
+of a token budget. Lengths are counted with the tokenizer of a vocabulary file, plus one end token, as
+the query does; without such a file in words plus one, or by any long column that is given.
 
 Defined cases: null or empty text has length 1 (the end token); a document longer than the budget
 forms a batch of its own, whole; ties are ordered by a hash and then the id; repeated rows are
@@ -20,6 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
+from corpusql.llm.chat_windows import counter
 from corpusql.llm.common import stage
 
 #: Lengths up to this are bins of their own; beyond, 64 bins for each doubling.
@@ -32,6 +33,23 @@ class PackParams:
     buckets: int = 16
     budget: int = 65_536
     shards: int = 256
+    vocabulary: str | None = None  # a .tiktoken file on every node
+
+
+def with_tokens(docs: DataFrame, vocabulary: str) -> DataFrame:
+    """doc_id, length, h: tokens of the whole text plus an end token, counted in Arrow batches."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        count = counter(vocabulary)
+        for b in batches:
+            n = [count(t.as_py() or "") + 1 for t in b.column("text")]
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(n, pa.int64()), b.column("h")], ["doc_id", "length", "h"])
+
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    given = docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("h"))
+    return given.mapInArrow(run, f"doc_id {kind}, length long, h long")
 
 
 def word_count(text: Column) -> Column:
@@ -89,8 +107,11 @@ def histogram(lengths: DataFrame) -> list:
 
 def pack(docs: DataFrame, params: PackParams = PackParams(), length: Column | None = None) -> DataFrame:
     """doc_id, length, bucket, padded, batch, slot: one row per row of docs."""
-    size = word_count(F.col("text")) if length is None else length
-    lengths = stage(docs.select("doc_id", size.alias("length"), F.xxhash64("doc_id", "text").alias("h")), "lengths")
+    if length is None and params.vocabulary:
+        lengths = stage(with_tokens(docs, params.vocabulary), "lengths")
+    else:
+        size = word_count(F.col("text")) if length is None else length
+        lengths = stage(docs.select("doc_id", size.alias("length"), F.xxhash64("doc_id", "text").alias("h")), "lengths")
     bins = histogram(lengths)
     ends = choose_boundaries([b["n"] for b in bins], [b["total"] for b in bins], [b["top"] for b in bins], params.buckets)
     upper = F.lit(ends or [1])

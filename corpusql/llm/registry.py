@@ -71,7 +71,7 @@ def op9_url_templates(spark, sf_dir):
 def op10_length_buckets(spark, sf_dir):
     from corpusql.llm import length_buckets
 
-    return length_buckets.pack(table(spark, sf_dir, "documents"))
+    return length_buckets.pack(table(spark, sf_dir, "documents"), length_buckets.PackParams(vocabulary=VOCABULARY))
 
 
 def queries():
