@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from corpusql.llm import benchmark_windows, host_rules, length_buckets, minhash_dedup, secret_links
 from corpusql.llm.common import stage, table
+from corpusql.llm.registry import VOCABULARY
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -33,8 +34,8 @@ def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """doc_id with its length, bucket, batch and place in the batch."""
-    return length_buckets.pack(docs)
+    """doc_id with its length in tokens, bucket, batch and place in the batch."""
+    return length_buckets.pack(docs, length_buckets.PackParams(vocabulary=VOCABULARY))
 
 
 STAGES = [
