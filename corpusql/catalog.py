@@ -13,7 +13,9 @@ class Relation:
 
     A pattern is a sentence with {key} and {value}; its presence in the collection is taken as proof.
     key_stem is a regular expression of what is cut off a key before patterns are filled in, so that
-    patterns can list the forms of a name.
+    patterns can list the forms of a name. A trusted relation needs no proof: its extractors are strict, and
+    all their tuples count as correct. key_written is false for keys that come from metadata: no text can be
+    searched for them.
     """
 
     name: str
@@ -22,11 +24,18 @@ class Relation:
     extractors: tuple[str, ...] = ()
     safe_patterns: tuple[str, ...] = ()
     key_stem: str = ""
+    trusted: bool = False
+    key_written: bool = True
 
     @property
     def columns(self) -> tuple[str, ...]:
         return self.key + self.attrs
 
+    @property
+    def written(self) -> tuple[str, ...]:
+        """Columns whose values occur in texts."""
+        return self.columns if self.key_written else self.attrs
+
     @property
     def schema(self) -> T.StructType:
         return T.StructType([T.StructField(c, T.StringType()) for c in self.columns])
@@ -45,11 +54,11 @@ class Catalog:
     relations: dict[str, Relation] = field(default_factory=dict)
     views: dict[str, View] = field(default_factory=dict)
 
-    def relation(self, name, key, attrs, extractors=(), safe_patterns=(), key_stem="") -> Relation:
+    def relation(self, name, key, attrs, extractors=(), safe_patterns=(), key_stem="", trusted=False, key_written=True) -> Relation:
         key, attrs = tuple([key] if isinstance(key, str) else key), tuple([attrs] if isinstance(attrs, str) else attrs)
         if set(key) & set(attrs) or len(set(key + attrs)) < len(key + attrs):
             raise ValueError(f"{name}: attributes must differ from each other and from the key")
-        self.relations[name] = Relation(name, key, attrs, tuple(extractors), tuple(safe_patterns), key_stem)
+        self.relations[name] = Relation(name, key, attrs, tuple(extractors), tuple(safe_patterns), key_stem, trusted, key_written)
         return self.relations[name]
 
     def view(self, name, relations) -> View:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -26,9 +28,20 @@ class Experiments:
         self.ideal = stage(planted.ideal(slots, split=1), "ideal")
         self.batch = E.Batch(engine)
         self._all = None
+        self.planning: dict[tuple[str, float], float] = {}  # (query, w) -> seconds of the first choice, hit counts included
 
     def plans_of(self, q, w: float) -> O.RankedPlan:
-        return self.engine.choose(q, w)
+        began = time.perf_counter()
+        chosen = self.engine.choose(q, w)
+        self.planning.setdefault((q.name, w), time.perf_counter() - began)
+        return chosen
+
+    def evaluated(self, runs, names) -> DataFrame:
+        """The runs with planning_s: what the optimizer took to choose them, which is part of their seconds."""
+        took = [(i, self.planning[q.name, float(names[i].split("@")[1])]) for i, q, _ in runs if "@" in names[i]]
+        own = self.engine.spark.createDataFrame(took, "run int, planning_s double")
+        done = self.batch.evaluate(runs, self.ideal, planted.bare, names).join(F.broadcast(own), "run", "left").fillna(0.0, ["planning_s"])
+        return done.withColumn("seconds", F.col("seconds") + F.col("planning_s"))
 
     def techniques(self, ws=E.WEIGHTS):
         """(run, query, strategy) of the optimizer at each w and of all baselines, with the runs' techniques."""
@@ -48,14 +61,14 @@ class Experiments:
         return runs, names, picks
 
     def sweep(self) -> DataFrame:
-        """Mean goodness and unit seconds by technique, class and w; the optimizer's run is the one chosen for that w."""
+        """Mean goodness and seconds (planning included) by technique, class and w; the optimizer's run is the one chosen for that w."""
         runs, names, _ = self.techniques()
-        done = stage(self.batch.evaluate(runs, self.ideal, planted.bare, names), "evaluated")
+        done = stage(self.evaluated(runs, names), "evaluated")
         rows = E.goodness_rows(done)
         own = F.try_to_number(F.split("technique", "@")[1], F.lit("9.9")).cast("double")
         rows = rows.where(~F.col("technique").startswith("optimizer") | (F.abs(own - F.col("w")) < 1e-9))
         rows = rows.withColumn("technique", F.when(F.col("technique").startswith("optimizer"), "optimizer").otherwise(F.col("technique")))
-        return rows.groupBy("technique", "class", "w").agg(F.avg("goodness").alias("goodness"), F.avg("seconds").alias("seconds"), F.count(F.lit(1)).alias("n"))
+        return rows.groupBy("technique", "class", "w").agg(F.avg("goodness").alias("goodness"), F.avg("seconds").alias("seconds"), F.avg("planning_s").alias("planning_s"), F.count(F.lit(1)).alias("n"))
 
     def picks(self, ws=WS) -> DataFrame:
         _, _, picks = self.techniques(ws)
@@ -102,7 +115,7 @@ class Experiments:
                 runs.append((len(runs), q, B.baseline_plan(q, name, fixed[name], self.engine.catalog)))
             names[len(runs)] = "optimizer@0.5"
             runs.append((len(runs), q, self.plans_of(q, 0.5).strategy))
-        return self.batch.evaluate(runs, self.ideal, planted.bare, names)
+        return self.evaluated(runs, names)
 
     def empty_answers(self) -> DataFrame:
         """Queries where the promising part alone finds nothing: the retrieval decides at w = 0."""

@@ -35,12 +35,19 @@ class Tagging:
     value: str
     max_gap: int = 12  # tokens between key and value
     window: int = 3  # tokens of context on either side
+    stem: str = ""  # regular expression of what is cut off a key before it is compared
+
+
+def bare(key: Column, stem: str = "") -> Column:
+    """A key without what stem matches."""
+    return F.regexp_replace(key, stem, "") if stem else key
 
 
 #: Entity tags of the planted collection, organisations first.
 ORGANISATION = r"[Ss]upplier#\d{9}(?: [Cc]orp(?:oration)?(?!\w))?"
 PLACE = r"(?:NATION|[Nn]ation)_\d+"
 PERSON = r"[Cc]ustomer#\d{9}"
+SUFFIX = r"(?i)\s+corp(oration)?$"
 
 
 def entity_tags(text: Column, kinds: dict[str, str]) -> Column:
@@ -80,7 +87,7 @@ def candidate_pairs(docs: DataFrame, tag: Tagging) -> DataFrame:
     )
 
 
-TAGGINGS = {"located_in": Tagging(ORGANISATION, PLACE), "key_account": Tagging(ORGANISATION, PERSON)}
+TAGGINGS = {"located_in": Tagging(ORGANISATION, PLACE, stem=SUFFIX), "key_account": Tagging(ORGANISATION, PERSON, stem=SUFFIX)}
 
 
 def gazetteer(values: list[str]) -> str:

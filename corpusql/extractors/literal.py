@@ -8,9 +8,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from corpusql.extractors.base import Extractor, Tagging, candidate_pairs
+from corpusql.extractors.base import Extractor, Tagging, bare, candidate_pairs
 from corpusql.functions.staging import stage
-from corpusql.sources.planted import bare
 
 MAX_PATTERNS = 500
 
@@ -58,9 +57,9 @@ def match_patterns(pairs: DataFrame, patterns) -> DataFrame:
     return pairs.where(ok)
 
 
-def induce(pairs: DataFrame, accepted: DataFrame, min_support: int, specificity: float) -> list[LiteralPattern]:
+def induce(pairs: DataFrame, accepted: DataFrame, min_support: int, specificity: float, stem: str = "") -> list[LiteralPattern]:
     """Patterns from the contexts of accepted tuples, grouped by order and exact middle."""
-    known = pairs.withColumn("_k", bare(F.col("key"))).join(F.broadcast(accepted), ["_k", "value"], "left_semi")
+    known = pairs.withColumn("_k", bare(F.col("key"), stem)).join(F.broadcast(accepted), ["_k", "value"], "left_semi")
     got = known.groupBy("ord", F.array_join("middle", " ").alias("m")).agg(
         F.count_distinct("_k", "value").alias("support"),
         F.first("middle").alias("middle"),
@@ -96,10 +95,10 @@ def train_literal(
     accepted = stage(seeds.select(F.col("key").alias("_k"), "value").distinct(), "accepted")
     n, patterns = accepted.count(), []
     for _ in range(rounds):
-        patterns = induce(pairs, accepted, min_support, specificity)
+        patterns = induce(pairs, accepted, min_support, specificity, tagging.stem)
         if not patterns:
             break
-        new = match_patterns(pairs, patterns).select(bare(F.col("key")).alias("_k"), "value")
+        new = match_patterns(pairs, patterns).select(bare(F.col("key"), tagging.stem).alias("_k"), "value")
         accepted = stage(accepted.union(new).distinct(), "accepted")
         if (m := accepted.count()) == n:
             break

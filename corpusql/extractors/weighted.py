@@ -5,16 +5,19 @@ from __future__ import annotations
 import math
 from collections import Counter
 from dataclasses import dataclass, replace
+from itertools import product
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from corpusql.extractors.base import Extractor, Tagging, candidate_pairs
+from corpusql.extractors.base import Extractor, Tagging, bare, candidate_pairs
 from corpusql.functions.measures import f_measure
 from corpusql.functions.staging import stage
-from corpusql.sources.planted import bare
 
 SIDES = ("left", "middle", "right")
+#: Unit seconds of comparing a distinct context with a pattern; tagging a thousand characters takes one
+#: (3.3 against 48 microseconds, measured on one core).
+COMPARISON = 0.07
 
 
 @dataclass(frozen=True)
@@ -109,9 +112,14 @@ def train_weighted(
     train: DataFrame, seeds: DataFrame, relation, tagging: Tagging, rounds: int = 2, tau_sim: float = 0.6, tau_conf: float = 0.6,
     weights=(0.2, 0.6, 0.2),
 ) -> WeightedExtractor:
-    """seeds(key, value). Each round clusters the contexts of accepted tuples into patterns, rates them and accepts anew."""
-    pairs = stage(candidate_pairs(train, tagging).withColumn("_k", bare(F.col("key"))), "pairs")
-    accepted = stage(seeds.select(F.col("key").alias("_k"), "value").distinct(), "accepted")
+    """seeds(key, value). Each round clusters the contexts of accepted tuples into patterns, rates them and accepts anew.
+
+    A key has one accepted value beyond its seeds, the most confident and then most frequent one, so that a
+    pattern is rated down by values that contradict it.
+    """
+    pairs = stage(candidate_pairs(train, tagging).withColumn("_k", bare(F.col("key"), tagging.stem)), "pairs")
+    given = stage(seeds.select(F.col("key").alias("_k"), "value").distinct(), "accepted")
+    accepted = given
     base = WeightedExtractor("boot_weighted", relation.name, relation.key, relation.attrs, 2.0, tagging, (), tuple(weights), tau_sim)
     for _ in range(rounds):
         seen = (
@@ -132,43 +140,58 @@ def train_weighted(
             replace(p, confidence=counts[i][0] / counts[i][1] if counts.get(i) and counts[i][1] else 0.0) for i, p in enumerate(patterns)
         )
         base = replace(base, patterns=patterns)
-        good = base.score(pairs).groupBy("_k", "value").agg(F.max("confidence").alias("c")).where(F.col("c") >= tau_conf).select("_k", "value")
-        new = stage(accepted.union(good).distinct(), "accepted")
+        votes = base.score(pairs).groupBy("_k", "value").agg(F.max("confidence").alias("c"), F.count(F.lit(1)).alias("n")).where(F.col("c") >= tau_conf)
+        best = votes.groupBy("_k").agg(F.max_by("value", F.struct("c", "n", "value")).alias("value"))
+        new = stage(given.union(best.join(given.select("_k"), "_k", "left_anti")), "accepted")
         if new.count() == accepted.count():
             break
         accepted = new
     return base
 
 
-def tune(base: WeightedExtractor, train: DataFrame, truth: DataFrame, sims=(0.3, 0.5, 0.7), min_recall=0.05, min_precision=0.2):
+def contexts_per_kilo(train: DataFrame, pairs: DataFrame) -> dict[str, float]:
+    """Distinct contexts of each order per thousand characters of the training documents."""
+    kilo = (train.agg(F.sum(F.length("text")).alias("n")).first()["n"] or 0) / 1e3
+    return {r["ord"]: r["count"] / max(kilo, 1.0) for r in pairs.select("ord", *SIDES).distinct().groupBy("ord").count().collect()}
+
+
+def tune(base: WeightedExtractor, train: DataFrame, truth: DataFrame, sims=(0.3, 0.5, 0.7), floors=(0.0, 0.7, 0.9), min_recall=0.05, min_precision=0.2):
     """The three versions by maximal precision, recall and F-measure on training documents.
 
-    truth(key, value). For each similarity bound one extraction keeps the confidences; a cumulative
-    count by falling confidence gives precision and recall at every output bound at once.
+    truth(key, value). For each similarity bound and each least confidence of patterns one extraction keeps
+    the confidences; a cumulative count by falling confidence gives precision and recall at every output
+    bound at once. A version's cost follows from the comparisons that its patterns make on the training
+    documents; without these it is the cost of base.
     """
-    pairs = stage(candidate_pairs(train, base.tagging).withColumn("_k", bare(F.col("key"))), "pairs")
+    stem = [base.tagging.stem] if base.tagging else []
+    pairs = stage(candidate_pairs(train, base.tagging).withColumn("_k", bare(F.col("key"), *stem)), "pairs")
     n_true = pairs.select("_k", "value").distinct().join(F.broadcast(truth.select(F.col("key").alias("_k"), "value")), ["_k", "value"], "left_semi").count()
     rank = {
-        "precise": lambda x: (x[3] >= min_recall, x[2], x[3], -x[0]),
-        "complete": lambda x: (x[2] >= min_precision, x[3], x[2], -x[0]),
-        "balanced": lambda x: (f_measure(x[2], x[3]), x[2], -x[0]),
+        "precise": lambda x: (x[3] >= min_recall, x[2], x[3], -x[0], -len(x[4])),
+        "complete": lambda x: (x[2] >= min_precision, x[3], x[2], -x[0], -len(x[4])),
+        "balanced": lambda x: (f_measure(x[2], x[3]), x[2], -x[0], -len(x[4])),
     }
+    kept = {tuple(p for p in base.patterns if p.confidence >= f) for f in floors}
     pick = {}
-    for s in sims:
-        ex = replace(base, tau_sim=s)
+    for s, patterns in product(sims, sorted((k for k in kept if k or not base.patterns), key=len)):
+        ex = replace(base, tau_sim=s, patterns=patterns)
         tuples = ex.score(pairs).groupBy("_k", "value").agg(F.max("confidence").alias("c"))
         flagged = tuples.join(F.broadcast(truth.select(F.col("key").alias("_k"), "value", F.lit(1).alias("ok"))), ["_k", "value"], "left")
         levels = flagged.groupBy("c").agg(F.count(F.lit(1)).alias("n"), F.sum(F.coalesce("ok", F.lit(0))).alias("good")).orderBy(F.desc("c"))
         n = good = 0
         for r in levels.toLocalIterator():  # every level; only the best points are held
             n, good = n + r["n"], good + r["good"]
-            x = (s, float(r["c"]), good / n, good / n_true if n_true else 0.0)
+            x = (s, float(r["c"]), good / n, good / n_true if n_true else 0.0, patterns)
             for name, key in rank.items():
                 if name not in pick or key(x) > key(pick[name]):
                     pick[name] = x
     if not pick:
-        pick = dict.fromkeys(rank, (base.tau_sim, 0.0, 0.0, 0.0))
-    cost = {"precise": 1.6, "balanced": 2.4, "complete": 2.8}
+        pick = dict.fromkeys(rank, (base.tau_sim, 0.0, 0.0, 0.0, base.patterns))
+    density = contexts_per_kilo(train, pairs) if train is not None else {}
     return {
-        f"boot_weighted_{n}": replace(base, name=f"boot_weighted_{n}", tau_sim=s, tau_out=c, cost=cost[n]) for n, (s, c, _, _) in pick.items()
+        f"boot_weighted_{n}": replace(
+            base, name=f"boot_weighted_{n}", tau_sim=s, tau_out=c, patterns=patterns,
+            cost=1.0 + COMPARISON * sum(density.get(p.ord, 0.0) for p in patterns) if train is not None else base.cost,
+        )
+        for n, (s, c, _, _, patterns) in pick.items()
     }

@@ -17,7 +17,7 @@ def labelled_documents(train: DataFrame, extractor, sample: int, likely: DataFra
     part = train.orderBy(order).limit(sample if likely is None else sample // 2)
     if likely is not None:
         part = part.union(train.join(likely.select("doc_id").distinct(), "doc_id", "left_semi").orderBy(order).limit(sample - sample // 2)).dropDuplicates(["doc_id"])
-    part = stage(part.select("doc_id", "text"), "label-sample")
+    part = stage(part, "label-sample")
     useful = extractor.apply(part).select("doc_id").distinct().withColumn("_u", F.lit(1))
     return stage(part.join(useful, "doc_id", "left").select("doc_id", "text", F.coalesce("_u", F.lit(0)).alias("useful")), "labelled")
 

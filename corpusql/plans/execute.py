@@ -83,7 +83,7 @@ def cleaned_relations(engine, q: SpjQuery, strategy: Strategy, options: C.Cleani
         counted = [F.count(F.lit(1)).alias("n"), F.sum(F.col("retrieve_s") + F.col("extract_s")).alias("s")]
         if engine.clock == "unit" and cache is None:  # counted while the texts pass by: they are read once
             spent = Observation()
-            docs = unit_cost(docs, ex.cost, "text").observe(spent, *counted)
+            docs = unit_cost(docs, ex.cost, *[c for c in docs.columns if c != "doc_id"]).observe(spent, *counted)
             raws[p.relation] = stage(extract(engine, p, docs), f"raw-{p.relation}")
             cost = spent.get
         else:

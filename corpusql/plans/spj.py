@@ -98,8 +98,8 @@ def needed_relations(q: SpjQuery, catalog: Catalog, keep_all: bool = False) -> l
 
 
 def conditioned(q: SpjQuery, rel: Relation) -> list[tuple[str, str]]:
-    """The conditions on the relation's attributes, its key included."""
-    return [(a, t) for a, t in q.where if a in rel.columns]
+    """The conditions on the relation's attributes, its key included, as far as texts hold their constants."""
+    return [(a, t) for a, t in q.where if a in rel.written]
 
 
 def applicable(q: SpjQuery, rel: Relation, prune: bool = True) -> tuple[str, ...]:

@@ -85,7 +85,7 @@ class StatsCatalog:
             sizes.append(prom.sample_tuples + (rest.sample_tuples if x == FULL_SCAN else 0))
         return join_cardinality(j, [self.pick(q, p) for p in picks], sizes, self.join_floor)
 
-    columns: dict = field(default_factory=dict)  # relation -> its columns
+    columns: dict = field(default_factory=dict)  # relation -> its columns that texts hold
 
     def rows(self) -> list[tuple]:
         """relation, extractor, stratum, statistic, value."""
@@ -130,7 +130,7 @@ class _Rel:
     """Enough of a relation for conditioned()."""
 
     def __init__(self, stats: StatsCatalog, name: str):
-        self.columns = stats.columns[name]
+        self.written = stats.columns[name]
 
 
 def hit_counter(index: S.Index):
@@ -149,7 +149,7 @@ def preprocess(engine, params: SampleParams = SampleParams(), reuse_samples: boo
     All extractors advance together: one job per doubling of the sample extracts for those still open.
     """
     spark, index, corpus = engine.spark, engine.index, engine.corpus
-    stats = StatsCatalog(index.n_docs, counter=hit_counter(index), columns={r.name: r.columns for r in engine.catalog.relations.values()})
+    stats = StatsCatalog(index.n_docs, counter=hit_counter(index), columns={r.name: r.written for r in engine.catalog.relations.values()})
     ids = stage(corpus.select("doc_id", hash_order(params).alias("o")), "ids")
     keys = [(r.name, e) for r in engine.catalog.relations.values() for e in r.extractors]
     prom: dict[tuple, DataFrame] = {}
@@ -172,7 +172,7 @@ def preprocess(engine, params: SampleParams = SampleParams(), reuse_samples: boo
             n = min(n, limit_of(population[k, s], params))
             parts.append(side.orderBy("o", "doc_id").limit(n).select("doc_id", F.lit(k[0]).alias("r"), F.lit(k[1]).alias("e"), F.lit(s).alias("s")))
         tags = stage(reduce(DataFrame.union, parts), "sample-tags")
-        texts = stage(corpus.select("doc_id", "text").join(bounded(tags.select("doc_id").distinct()), "doc_id", "left_semi"), "sample-texts")
+        texts = stage(corpus.join(bounded(tags.select("doc_id").distinct()), "doc_id", "left_semi"), "sample-texts")
         raws, costs = [], []
         for k in {k for k, _ in open_}:
             ex = engine.extractors[k]
@@ -183,7 +183,7 @@ def preprocess(engine, params: SampleParams = SampleParams(), reuse_samples: boo
             costs.append(engine.cost_of(own, ex).join(own.select("doc_id", "s"), "doc_id").withColumns({"r": F.lit(k[0]), "e": F.lit(k[1])}))
         raw = stage(reduce(DataFrame.union, raws), "sample-tuples")
         ok = [
-            verify(raw.where(F.col("r") == r.name), "key", "value", r.safe_patterns, index, corpus, r.key_stem).withColumns({"r": F.lit(r.name), "ok": F.lit(1)})
+            proven(raw.where(F.col("r") == r.name), r, index, corpus).withColumns({"r": F.lit(r.name), "ok": F.lit(1)})
             for r in engine.catalog.relations.values()
         ]
         marked = raw.join(bounded(stage(reduce(DataFrame.union, ok), "verified")), ["r", "key", "value"], "left")
@@ -216,12 +216,19 @@ def preprocess(engine, params: SampleParams = SampleParams(), reuse_samples: boo
     return stats
 
 
+def proven(raw: DataFrame, relation, index: S.Index, corpus: DataFrame) -> DataFrame:
+    """key, value: the distinct tuples taken as correct; all of them if the relation is trusted."""
+    if relation.trusted:
+        return raw.select("key", "value").distinct()
+    return verify(raw, "key", "value", relation.safe_patterns, index, corpus, relation.key_stem)
+
+
 def fresh_samples(engine, prom: dict, population: dict, params: SampleParams) -> dict:
     """Raw tuples of samples independent of those of the single-relation statistics: another hash order."""
     out = {}
     other = hash_order(SampleParams(seed=params.seed + 1))
     for (k, s), pop in population.items():
-        side = engine.corpus.select("doc_id", "text").join(bounded(prom[k]), "doc_id", "left_semi" if s == "promising" else "left_anti")
+        side = engine.corpus.join(bounded(prom[k]), "doc_id", "left_semi" if s == "promising" else "left_anti")
         ex = engine.extractors[k]
         raw = ex.apply(side.orderBy(other, "doc_id").limit(limit_of(pop, params)))
         out[k, s] = stage(raw.select("doc_id", F.col(ex.key[0]).alias("key"), F.col(ex.attrs[0]).alias("value"), F.lit(k[0]).alias("r")), "fresh")
@@ -231,7 +238,8 @@ def fresh_samples(engine, prom: dict, population: dict, params: SampleParams) ->
 def sample_joins(raw_of: dict, keys) -> dict:
     """Join sizes of the samples of every combination of one (extractor, retrieval) per relation, in one job.
 
-    Key strings are reconciled among the samples first; duplicates count, as tuples per document do.
+    Every set of two or more relations has its own sizes, as queries may need some of them only. Key strings
+    are reconciled among the samples first; duplicates count, as tuples per document do.
     """
     parts = []
     for (k, s), raw in raw_of.items():
@@ -244,13 +252,16 @@ def sample_joins(raw_of: dict, keys) -> dict:
     names = stage(pooled.select(F.col("key").alias("surface")).distinct(), "surfaces")
     canon = clean.canonicalize(clean.entity_groups(stage(clean.similar_keys(names), "pairs")))
     counted = clean.rewrite_keys(pooled, stage(canon, "canon"), ("key",)).groupBy("key", "r", "tag").agg(F.count(F.lit(1)).alias("n"))
-    counted = stage(counted, "counted")
-    sides = [counted.where(F.col("r") == r).select("key", F.col("tag").alias(f"t{i}"), F.col("n").alias(f"n{i}")) for i, r in enumerate(relations)]
-    joined = reduce(lambda a, b: a.join(b, "key"), sides)
-    size = reduce(lambda a, b: a * b, [F.col(f"n{i}") for i in range(len(relations))])
-    tags = [f"t{i}" for i in range(len(relations))]
-    rows = joined.groupBy(*tags).agg(F.sum(size).alias("j")).collect()
-    return {tuple(sorted(tuple(r[t].split("/")) for t in tags)): int(r["j"]) for r in rows}
+    # A key has as many counts as there are picks, and its combinations are those of plans.
+    own = [F.collect_list(F.when(F.col("r") == r, F.struct("tag", "n"))).alias(f"c{i}") for i, r in enumerate(relations)]
+    joined = counted.groupBy("key").agg(*own)
+    left_out = F.array(F.struct(F.lit(None).cast("string").alias("tag"), F.lit(1).cast("long").alias("n")))
+    for i in range(len(relations)):
+        joined = joined.withColumn(f"c{i}", F.explode(F.concat(left_out, f"c{i}")))
+    used = F.array_compact(F.array(*[F.col(f"c{i}.tag") for i in range(len(relations))]))
+    size = reduce(lambda a, b: a * b, [F.col(f"c{i}.n") for i in range(len(relations))])
+    rows = joined.select(used.alias("tags"), size.alias("n")).where(F.size("tags") > 1).groupBy("tags").agg(F.sum("n").alias("j")).collect()
+    return {tuple(sorted(tuple(t.split("/")) for t in r["tags"])): int(r["j"]) for r in rows}
 
 
 def paired_t(pairs: list[tuple[float, float]]) -> float:

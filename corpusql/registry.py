@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
 from corpusql import evaluate as E
-from corpusql import workload, workload_runs
+from corpusql import native_runs, workload, workload_runs
 from corpusql.functions import measures as M
 from corpusql.functions.staging import stage, table
 from corpusql.functions.text import sql_h32, tokens
@@ -254,6 +254,18 @@ def spj_source_by_license(spark, sf_dir):
     return V.answer(V.build_view(_source_clean(spark, sf_dir, names), ("source",), q.where), q)
 
 
+def _sql_native(text: str) -> str:
+    """A statement over the outer join of the relations that it names, each voted by source."""
+    named = [a for a in N.SOURCE_PATTERNS if f" {a}" in text]
+    joined = " FULL JOIN ".join(f"({_sql_vote(_sql_source(a), 'source', a)}) {a}_r" + (" USING (source)" if i else "") for i, a in enumerate(named))
+    return text.replace("source_info", f"(SELECT * FROM {joined})")
+
+
+for _name, _text in native_runs.STATEMENTS.items():
+    query(f"native_scan_{_name}", _sql_native(_text))(lambda s, d, n=_name: native_runs.scan(s, d, n))
+query("x12_native_choices")(lambda s, d: native_runs.choices(s, d))
+
+
 @query("spj_host_by_lang", f"SELECT host FROM ({_sql_vote(_SITE['lang'], 'host', 'lang')}) WHERE lang = 'fr'")
 def spj_host_by_lang(spark, sf_dir):
     v = C.vote(N.site_relations(spark, sf_dir)["lang"], ("host",), ("lang",))

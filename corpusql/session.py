@@ -44,7 +44,7 @@ class Engine:
         if self.clock == "unit":
             return stats.unit_cost(docs, extractor.cost)
         number = F.pmod(F.xxhash64("doc_id"), F.lit(self.batches)).cast("int")
-        docs = stage(docs.select("doc_id", "text", number.alias("batch")), "timed", "batch")
+        docs = stage(docs.withColumn("batch", number), "timed", "batch")
         sizes = {r["batch"]: r["count"] for r in docs.groupBy("batch").count().collect()}
 
         def seconds(df):

@@ -30,7 +30,7 @@ def source_extractor(attr: str) -> RegexExtractor:
 def source_catalog() -> Catalog:
     c = Catalog()
     for attr in SOURCE_PATTERNS:
-        c.relation(f"src_{attr}", "source", attr, [f"regex_src_{attr}"])
+        c.relation(f"src_{attr}", "source", attr, [f"regex_src_{attr}"], trusted=True, key_written=False)
     c.view("source_info", [f"src_{a}" for a in SOURCE_PATTERNS])
     return c
 
