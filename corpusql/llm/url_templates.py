@@ -57,7 +57,8 @@ def rule_of(host: Column, path: Column, rules=RULES) -> tuple[Column, Column]:
 
 
 def template_tree(paths: DataFrame, params: TreeParams = TreeParams()) -> DataFrame:
-    """paths(host, path, n, blocked, allowed) -> host, path, template, with one row per (host, path)."""
+    """paths(host, path, n, blocked, allowed, ...) with the template of each (host, path); other columns are carried along."""
+    given = paths.columns
     level = paths.withColumns(
         {"segs": F.filter(F.split("path", "/"), lambda s: s != ""), "prefix": F.lit("")}
     )
@@ -89,7 +90,7 @@ def template_tree(paths: DataFrame, params: TreeParams = TreeParams()) -> DataFr
             ),
         ).drop("lit")
     deeper = F.when(F.size("segs") > params.depth, F.lit("/**")).otherwise(F.lit(""))
-    return level.select("host", "path", "n", "blocked", "allowed", F.concat("prefix", deeper).alias("template"))
+    return level.select(*given, F.concat("prefix", deeper).alias("template"))
 
 
 def shared_odds(paths: DataFrame, params: TreeParams) -> DataFrame:
@@ -102,11 +103,12 @@ def shared_odds(paths: DataFrame, params: TreeParams) -> DataFrame:
     rate = (F.col("b") + params.prior_weight * base) / (F.col("b") + F.col("a") + params.prior_weight)
     rated = leaf.select("template", rate.alias("rate"), (F.col("b") + F.col("a")).alias("known"))
     by_path = tree.select("path", "template").join(rated, "template").drop("template")
-    return paths.select("host", "path", "n", "blocked", "allowed").join(by_path, "path")
+    # Both sides grow with the pages: shuffled, whatever their size.
+    return paths.select("host", "path", "n", "blocked", "allowed").join(by_path.hint("merge"), "path")
 
 
 def domain_odds(rated: DataFrame, params: TreeParams) -> DataFrame:
-    """host, path, rate, known: the rate moved by what each parent domain's labelled pages show beyond it.
+    """The rows of rated, with the rate moved by what each parent domain's labelled pages show beyond it.
 
     From the last label on, a domain multiplies the odds by its blocked over expected blocked pages
     against its allowed over expected allowed ones, each with the prior's weight added.
@@ -123,11 +125,11 @@ def domain_odds(rated: DataFrame, params: TreeParams) -> DataFrame:
         rated = stage(rated.join(seen.select("domain", factor.alias("factor")), "domain"), "domains")
         odds = F.col("rate") / (1 - F.col("rate")) * F.col("factor")
         rated = rated.withColumn("rate", odds / (1 + odds)).drop("domain", "factor")
-    return rated.select("host", "path", "rate", "known")
+    return rated
 
 
 def judge(pages: DataFrame, rules=RULES, params: TreeParams = TreeParams()) -> DataFrame:
-    """page_id, host, path, rule, verdict, template_rejected: one row per row of pages."""
+    """page_id, host, path, rule, verdict: one row per row of pages."""
     host, path = host_path(F.col("url"))
     p = pages.select("page_id", host.alias("host"), path.alias("path"))
     name, verdict = rule_of(F.col("host"), F.col("path"), rules)
@@ -140,8 +142,8 @@ def judge(pages: DataFrame, rules=RULES, params: TreeParams = TreeParams()) -> D
         ).select("host", "path", "n", F.coalesce("b", F.lit(0)).alias("blocked"), F.coalesce("a", F.lit(0)).alias("allowed")),
         "paths",
     )
-    prior = stage(domain_odds(shared_odds(counted, params), params), "priors")
-    tree = stage(template_tree(counted, params).join(prior, ["host", "path"]), "templates")
+    # The odds travel through the host's tree with their path, so that no table of all paths is joined to it.
+    tree = stage(template_tree(domain_odds(shared_odds(counted, params), params), params), "templates")
     leaf = tree.groupBy("host", "template").agg(F.sum("blocked").alias("b"), F.sum("allowed").alias("a"))
     prior_rate = F.when(F.col("known") >= params.min_labelled, F.col("rate")).otherwise(F.lit(0.5))
     purity = (F.col("b") + params.prior_weight * prior_rate) / (F.col("b") + F.col("a") + params.prior_weight)
