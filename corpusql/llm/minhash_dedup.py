@@ -244,11 +244,11 @@ def classify(docs: DataFrame, params: DedupParams = DedupParams()) -> DataFrame:
     # Classes of equal sets, numbered by their smallest document.
     full = prints.where(F.col("n_shingles") > 0)
     classes = full.groupBy("fp1", "fp2").agg(
-        F.min("doc_id").alias("least"), F.min_by(F.struct("keys", "sig"), "doc_id").alias("x")
+        F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("rows"), F.min_by(F.struct("keys", "sig"), "doc_id").alias("x")
     )
     classes = stage(
         classes.where(F.col("least").isNotNull()).select(
-            F.xxhash64("fp1", "fp2").alias("node"), "fp1", "fp2", "least", "x.keys", "x.sig"
+            F.xxhash64("fp1", "fp2").alias("node"), "fp1", "fp2", "least", "rows", "x.keys", "x.sig"
         ),
         "classes",
     )
@@ -271,15 +271,14 @@ def classify(docs: DataFrame, params: DedupParams = DedupParams()) -> DataFrame:
         links = links.union(more)
         labels = components(links)
     # Back to documents; labels are hashes, so the smallest document of each component is looked up.
-    own = classes.join(labels, "node", "left").select("fp1", "fp2", "least", F.coalesce("label", "node").alias("label"))
+    own = classes.join(labels, "node", "left").select("fp1", "fp2", "least", "rows", F.coalesce("label", "node").alias("label"))
     own = stage(own, "own")
     smallest = stage(own.groupBy("label").agg(F.min("least").alias("component_id"), F.count(F.lit(1)).alias("n")), "smallest")
     linked = own.join(bounded(smallest.where("n > 1").drop("n")), "label", "left")
-    final = stage(
-        linked.select("fp1", "fp2", F.coalesce("component_id", "least").alias("component_id"), "least"), "components"
-    )
-    # Classes of a single document need no lookup: only those of several, or linked, are joined.
-    out = prints.select("doc_id", "n_shingles", "fp1", "fp2").join(bounded(final.drop("least")), ["fp1", "fp2"], "left")
+    begin = F.coalesce("component_id", "least")
+    final = stage(linked.where((F.col("rows") > 1) | (begin < F.col("least"))).select("fp1", "fp2", begin.alias("component_id")), "components")
+    # Classes of a single row that begin their component need no lookup: only the others are joined.
+    out = prints.select("doc_id", "n_shingles", "fp1", "fp2").join(bounded(final), ["fp1", "fp2"], "left")
     cid = F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.coalesce("component_id", "doc_id"))
     return out.select("doc_id", "n_shingles", cid.alias("component_id"), F.coalesce(cid == F.col("doc_id"), F.lit(True)).alias("kept"))
 
