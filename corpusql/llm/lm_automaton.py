@@ -13,7 +13,8 @@ sends its distinct n-grams, with their counts in its training documents, to the
 space; a shard adds them up and answers each block with the totals of what it has asked for. Only
 cells that hold n-grams are sent, so that their number is bounded by the n-grams of the blocks and not
 by blocks times shards. Four totals over all words go to every block. So each task holds its own
-block's part of the automaton and no table of all words is ever in one place. Keys of n-grams of two
+block's part of the automaton and no table of all words is ever in one place; while it keys its texts
+it holds the hashes of one order at a time. Keys of n-grams of two
 words and more have as many bits as the input needs (`key_bits`), so that messages stay small.
 
 Defined cases: null or empty text is its end token; a word unseen in training counts 0 and is scored
@@ -52,41 +53,48 @@ class LmParams:
 
 
 def _grams(hashes: np.ndarray, sizes: np.ndarray, order: int):
-    """For each order the hashes of the n-grams that end at each token; token numbers of each text.
+    """For one order after the other the hashes of the n-grams that end at each token, and which tokens have one.
 
     Tokens are the words and one end. Near a text's begin, shorter n-grams begin with a mark, and
-    orders beyond it have none (False in the mask).
+    orders beyond it have none.
     """
-    n_docs = len(sizes)
     lengths = sizes + 1
     stops = np.cumsum(lengths)
-    tokens = np.full(int(stops[-1]) if n_docs else 0, END, dtype=U)
+    tokens = np.full(int(stops[-1]) if len(sizes) else 0, END, dtype=U)
     inner = np.ones(len(tokens), dtype=bool)
     inner[stops - 1] = False
     tokens[inner] = hashes
-    place = np.arange(len(tokens)) - np.repeat(stops - lengths, lengths)
-    levels, masks = [tokens], [np.ones(len(tokens), dtype=bool)]
-    before = np.where(place == 0, BEGIN, np.roll(tokens, 1)) if len(tokens) else tokens
+    first = stops - lengths
+    del hashes, inner
+    yield tokens, np.ones(len(tokens), dtype=bool)
+    if order == 1:
+        return
+    before = np.roll(tokens, 1)
+    before[first] = BEGIN
     context = before  # the k words before each token, hashed
+    ok = np.ones(len(tokens), dtype=bool)
     for k in range(2, order + 1):
-        ok = place >= k - 2
-        levels.append(np.where(ok, chain(context, tokens), U(0)))  # else the keys would follow the texts' order
-        masks.append(ok)
-        # One word further back: the context of the token before, followed by the word before.
-        context = chain(np.roll(context, 1), before)
-    return levels, masks, lengths, stops
-
-
-def _contexts(levels, masks, stops, lengths):
-    """For each order from 2 the hash that its context has as an n-gram, BEGIN for the first."""
-    out = []
-    first = stops - lengths
-    for k in range(1, len(levels)):
-        c = np.roll(levels[k - 1], 1)
-        if k == 1 and len(c):
-            c[first] = BEGIN
-        out.append(c)
-    return out
+        if k > 2:
+            # One word further back: the context of the token before, followed by the word before.
+            context = chain(np.roll(context, 1), before)
+            ok = ok.copy()
+            ok[first[lengths > k - 3] + k - 3] = False
+        yield np.where(ok, chain(context, tokens), U(0)), ok  # without the zero the keys would follow the texts' order
+
+
+def _distinct(keys: np.ndarray):
+    """Rising distinct keys, and the place of each key among them."""
+    order = np.argsort(keys)
+    rising = keys[order]
+    fresh = np.ones(len(keys), dtype=bool)
+    np.not_equal(rising[1:], rising[:-1], out=fresh[1:])
+    u = rising[fresh]
+    del rising
+    at = np.cumsum(fresh, dtype=np.int32)
+    at -= 1
+    inv = np.empty(len(keys), dtype=np.int32)
+    inv[order] = at
+    return u, inv
 
 
 def key_bits(size: int, spare: int = 20) -> int:
@@ -106,15 +114,62 @@ def _cells(keys: np.ndarray, n: int, bits: int = 64):
     return zip(shard[start].tolist(), start.tolist(), [*start[1:].tolist(), len(keys)])
 
 
-def _block_keys(texts, params: LmParams, bits: int = 64):
+def _levels(texts, params: LmParams, bits: int):
+    """For one order after the other: rising distinct keys, each token's place among them, which tokens count.
+
+    First come the texts' numbers of tokens. Only one order's hashes are held at a time.
+    """
     hashes, sizes = word_hashes(texts)
-    levels, masks, lengths, stops = _grams(hashes, sizes, params.order)
-    levels[1:] = [x >> U(64 - bits) for x in levels[1:]]
-    uniques = []
-    for level, ok in zip(levels, masks):
-        u, inv = np.unique(level, return_inverse=True)
-        uniques.append((u, inv.astype(np.int32)))
-    return levels, masks, lengths, stops, uniques
+    yield sizes + 1
+    grams = _grams(hashes, sizes, params.order)
+    del hashes
+    for k in range(params.order):
+        level, ok = next(grams)
+        if k:
+            level >>= U(64 - bits)
+        u, inv = _distinct(level)
+        del level
+        yield u, inv, ok
+
+
+def _block_keys(texts, params: LmParams, bits: int = 64):
+    levels = _levels(texts, params, bits)
+    lengths, masks, uniques = next(levels), [], []
+    for u, inv, ok in levels:
+        masks.append(ok)
+        uniques.append((u, inv))
+    return masks, lengths, uniques
+
+
+def _walk(texts, totals, stats, params: LmParams, bits: int):
+    """Tokens, known tokens, base score and score of each text; totals(k) are those of the block's k-th keys."""
+    levels = _levels(texts, params, bits)
+    lengths = next(levels)
+    begin = np.cumsum(lengths) - lengths
+    _, inv, _ = next(levels)
+    seen = totals(0).astype(np.float64)[inv]
+    known = np.add.reduceat((seen > 0).astype(np.int64), begin)
+    base = np.add.reduceat(np.log10((seen + 0.5) / (stats[0] + 0.5 * (stats[1] + 1))), begin)
+    p = word_probability(seen, *stats)
+    starts = seen[lengths[0] - 1]  # texts begin as often as they end
+    # Arcs and failures, shortest context first: p is the weight of reaching the token from there.
+    for k in range(1, params.order):
+        c = np.roll(seen, 1)  # the context is the n-gram that ends at the token before
+        if k == 1:
+            c[begin] = starts
+        del inv, seen
+        _, inv, ok = next(levels)
+        seen = totals(k).astype(np.float64)[inv]
+        m = np.maximum(c, 1.0)
+        m **= params.growth
+        m *= params.concentration
+        step = m * p
+        step += seen
+        m += c
+        step /= m
+        np.copyto(p, step, where=ok & (c > 0))
+        del m, step, c
+    return lengths, known, base, np.add.reduceat(np.log10(p, out=p), begin)
 
 
 def score(docs: DataFrame, params: LmParams = LmParams()) -> DataFrame:
@@ -134,7 +189,7 @@ def score(docs: DataFrame, params: LmParams = LmParams()) -> DataFrame:
 
         block = group.column("block")[0].as_py()
         train = ~np.asarray(group.column("held_out").to_pylist(), dtype=bool)
-        _, masks, lengths, _, uniques = _block_keys(group.column("text").to_pylist(), params, bits)
+        masks, lengths, uniques = _block_keys(_texts(group), params, bits)
         counted = np.repeat(train, lengths)
         rows = {"shard": [], "block": [], "sent_keys": [], "sent_counts": []}
         for k, ((u, inv), ok) in enumerate(zip(uniques, masks)):
@@ -151,17 +206,20 @@ def score(docs: DataFrame, params: LmParams = LmParams()) -> DataFrame:
         )
 
     def summed(group):
-        """Rising keys of each block, the shard's totals, and where each of the blocks' keys is among them."""
+        """Number of keys of each block, the shard's totals, and where each of the blocks' keys is among them."""
         keys = [unpack_sorted(x.as_py()) for x in group.column("sent_keys")]
-        counts = [unplanes(x.as_py(), np.uint32) for x in group.column("sent_counts")]
-        u, inv = np.unique(np.concatenate(keys), return_inverse=True)
-        return keys, np.bincount(inv, weights=np.concatenate(counts), minlength=len(u)).astype(np.int64), inv
+        sizes, keys = [len(x) for x in keys], np.concatenate(keys)
+        u, inv = _distinct(keys)
+        n, keys = len(u), None
+        del u
+        counts = np.concatenate([unplanes(x.as_py(), np.uint32) for x in group.column("sent_counts")])
+        return sizes, np.bincount(inv, weights=counts, minlength=n).astype(np.int64), inv
 
     def add_up(group):
         import pyarrow as pa
 
-        keys, total, inv = summed(group)
-        cut = np.cumsum([0] + [len(x) for x in keys])
+        sizes, total, inv = summed(group)
+        cut = np.cumsum([0, *sizes])
         answer = total[inv].astype(U)
         return pa.table(
             [group.column("block"), group.column("shard"), pa.array([planes(answer[a:b]) for a, b in zip(cut, cut[1:])], pa.binary())],
@@ -183,41 +241,20 @@ def score(docs: DataFrame, params: LmParams = LmParams()) -> DataFrame:
 
         if not group.num_rows:
             return pa.table([pa.array([], t) for t in _TYPES(pa)], names=_NAMES)
-        levels, masks, lengths, stops, uniques = _block_keys(group.column("text").to_pylist(), params, bits)
         shards = answers.column("shard").to_numpy()
         order = np.argsort(shards)
         shards, ranked = shards[order], answers.take(pa.array(order))
         stats = [ranked.column(c)[0].as_py() for c in STATS]  # OVERALL comes first
-        totals = []
-        for k in range(params.order):
+
+        def totals(k):
             a, b = np.searchsorted(shards, [k * n_shards, (k + 1) * n_shards])
-            parts = [unplanes(x.as_py(), U) for x in ranked.column("totals").slice(a, b - a)]
-            totals.append(np.concatenate([np.zeros(0, dtype=U), *parts]).astype(np.float64))
-        c1 = totals[0][uniques[0][1]]
-        base = np.log10((c1 + 0.5) / (stats[0] + 0.5 * (stats[1] + 1)))
-        p = word_probability(c1, *stats)
-        # Arcs and failures, shortest context first: p is the weight of reaching the token from there.
-        contexts = _contexts(levels, masks, stops, lengths)
-        starts = float(totals[0][np.searchsorted(uniques[0][0], END)]) if len(levels[0]) else 0.0
-        for k in range(1, params.order):
-            seen = totals[k][uniques[k][1]]
-            shorter, inv = uniques[k - 1]
-            at = np.searchsorted(shorter, contexts[k - 1])
-            at[at == len(shorter)] = 0
-            c = np.where(shorter[at] == contexts[k - 1], totals[k - 1][at], 0.0)
-            if k == 1:
-                c = np.where(contexts[0] == BEGIN, starts, c)
-            m = params.concentration * np.maximum(c, 1.0) ** params.growth
-            step = np.where(c > 0, (seen + m * p) / (c + m), p)
-            p = np.where(masks[k], step, p)
-        logs = np.log10(p)
-        begin = stops - lengths
+            return np.concatenate([np.zeros(0, dtype=U), *[unplanes(x.as_py(), U) for x in ranked.column("totals").slice(a, b - a)]])
+
+        lengths, known, base, logs = _walk(_texts(group), totals, stats, params, bits)
         held = group.column("held_out")
         return pa.table(
-            [group.column("doc_id"), held, pa.array(lengths, pa.int64()),
-             pa.array(np.add.reduceat((c1 > 0).astype(np.int64), begin), pa.int64()),
-             pa.array([stats[0]] * len(lengths), pa.int64()), pa.array(np.add.reduceat(base, begin), pa.float64()),
-             pa.array(np.add.reduceat(logs, begin), pa.float64())],
+            [group.column("doc_id"), held, pa.array(lengths, pa.int64()), pa.array(known, pa.int64()),
+             pa.array([stats[0]] * len(lengths), pa.int64()), pa.array(base, pa.float64()), pa.array(logs, pa.float64())],
             names=_NAMES,
         )
 
@@ -231,6 +268,11 @@ def score(docs: DataFrame, params: LmParams = LmParams()) -> DataFrame:
     return src.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(traverse, SCORED)
 
 
+def _texts(group):
+    """The texts of an Arrow table one by one, so that they are not held twice."""
+    return (x.as_py() for x in group.column("text"))
+
+
 _NAMES = [c.split()[0] for c in SCORED.split(", ")]
 
 
