@@ -3,7 +3,7 @@ import pytest
 
 from corpusql import registry
 
-NAMES = ["choice_percent"]
+NAMES = ["choice_percent", "estimate_errors_fixed"]
 
 
 def check(spark, sf_dir, name):
