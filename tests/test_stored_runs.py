@@ -3,7 +3,7 @@ import pytest
 
 from corpusql import registry
 
-NAMES = ["choice_percent", "estimate_errors_fixed", "goodness_cube"]
+NAMES = ["choice_percent", "estimate_errors_fixed", "goodness_cube", "spearman_plans"]
 
 
 def check(spark, sf_dir, name):
