@@ -38,3 +38,13 @@ def test_costs_follow_the_given_tables(spark, sf, changed):
     assert [r[:2] for r in part] == [r[:2] for r in whole] and part != whole
     none = check(spark, changed("supplier", "SELECT * FROM {t} WHERE s_suppkey < 0"), "cost_table")
     assert not none  # without facts no document can be asked for
+
+
+def test_goodness_grid_measures_each_source(spark, sf, changed):
+    df = registry.queries()["quality_goodness_grid"](spark, sf)
+    assert {f.rsplit("/", 1)[1] for f in df.inputFiles()} == {"documents.parquet", "labels.parquet"}
+    whole = check(spark, sf, "quality_goodness_grid")
+    assert len(whole) % 30 == 0 and any(r[-1] == 0 for r in whole) and any(r[-1] > 0 for r in whole)
+    odd = "CASE doc_id % 5 WHEN 0 THEN NULL WHEN 1 THEN 'Idiot, you moron!' WHEN 2 THEN 'idiots' ELSE text END AS text, CASE WHEN doc_id % 7 > 0 THEN source END AS source"
+    part = check(spark, changed("documents", f"SELECT * REPLACE ({odd}) FROM {{t}}"), "quality_goodness_grid")
+    assert part != whole and any(r[0] is None for r in part)
