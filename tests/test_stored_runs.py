@@ -31,3 +31,12 @@ def test_stored_runs_with_nulls_and_zeros(spark, tmp_path, sf, name):
     less = "CASE WHEN l_orderkey % 5 = 0 THEN NULL ELSE l_discount END AS l_discount, nullif(l_suppkey, 1) AS l_suppkey"
     c.execute(f"COPY (SELECT * REPLACE ({odd}, {zero}, {less}) FROM '{sf}/lineitem.parquet') TO '{tmp_path}/lineitem.parquet'")
     assert check(spark, str(tmp_path), name)[1]
+
+
+def test_rank_correlation_of_each_supplier(spark, tmp_path):
+    """Prices against quantities by hand: agreeing, opposed, tied, with one rank, with one line."""
+    lines = {1: [(1, 10), (2, 20), (3, 30)], 2: [(1, 30), (2, 20), (3, 10)], 3: [(1, 10), (1, 20), (2, 20)], 4: [(5, 10), (5, 20)], 5: [(1, 10)]}
+    rows = ", ".join(f"({k}::BIGINT, 1, {q}::DOUBLE, {p}::DOUBLE, 0.05::DOUBLE)" for k, each in lines.items() for q, p in each)
+    duckdb.connect().execute(f"COPY (FROM (VALUES {rows}) t(l_suppkey, l_linenumber, l_quantity, l_extendedprice, l_discount)) TO '{tmp_path}/lineitem.parquet'")
+    got = check(spark, str(tmp_path), "spearman_plans")[1]
+    assert got == [(1, 1.0, 3), (2, -1.0, 3), (3, 0.5, 3), (4, None, 2), (5, None, 1)]
