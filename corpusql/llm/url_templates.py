@@ -59,12 +59,11 @@ def rule_of(host: Column, path: Column, rules=RULES) -> tuple[Column, Column]:
 def template_tree(paths: DataFrame, params: TreeParams = TreeParams()) -> DataFrame:
     """paths(host, path, n, blocked, allowed, ...) with the template of each (host, path); other columns are carried along."""
     given = paths.columns
-    level = paths.withColumns(
-        {"segs": F.filter(F.split("path", "/"), lambda s: s != ""), "prefix": F.lit("")}
-    )
+    segs = F.filter(F.split("path", "/"), lambda s: s != "")
+    level = paths.withColumn("prefix", F.lit(""))
     for k in range(params.depth):
-        seg = F.get(F.col("segs"), F.lit(k))
-        level = level.withColumn("seg", seg)
+        # A level's plan holds the level before three times: unless that is staged, the driver plans 3 ** depth copies.
+        level = (stage(level, "level") if k else level).withColumn("seg", F.get(segs, F.lit(k)))
         kids = (
             level.where(F.col("seg").isNotNull())
             .groupBy("host", "prefix", "seg")
@@ -88,8 +87,8 @@ def template_tree(paths: DataFrame, params: TreeParams = TreeParams()) -> DataFr
             F.when(F.col("seg").isNull(), F.col("prefix")).otherwise(
                 F.concat("prefix", F.lit("/"), F.when(F.col("lit") == 1, F.col("seg")).otherwise(F.lit("*")))
             ),
-        ).drop("lit")
-    deeper = F.when(F.size("segs") > params.depth, F.lit("/**")).otherwise(F.lit(""))
+        ).drop("seg", "lit")
+    deeper = F.when(F.size(segs) > params.depth, F.lit("/**")).otherwise(F.lit(""))
     return level.select(*given, F.concat("prefix", deeper).alias("template"))
 
 
