@@ -1,6 +1,7 @@
 import random
 
 import duckdb
+from pyspark.sql import functions as F
 
 from corpusql.llm import url_templates as ut
 from corpusql.llm.oracles import OP9
@@ -36,3 +37,27 @@ def test_plan_of_the_tree_does_not_grow_with_its_depth(spark):
     paths = spark.createDataFrame(rows, "host string, path string, n long, blocked long, allowed long")
     leaves = {d: ut.template_tree(paths, ut.TreeParams(depth=d))._jdf.queryExecution().analyzed().collectLeaves().size() for d in (1, 5)}
     assert leaves[5] == leaves[1]
+
+
+def test_paths_of_one_large_template_are_split(spark):
+    """Nearly all paths have one host and template: their join with the template's counts is dealt to several tasks."""
+    conf = {
+        "spark.sql.adaptive.coalescePartitions.enabled": "false", "spark.sql.adaptive.advisoryPartitionSizeInBytes": "16k",
+        "spark.sql.adaptive.skewJoin.skewedPartitionThresholdInBytes": "16k", "spark.sql.adaptive.skewJoin.skewedPartitionFactor": "1.5",
+    }
+    was = {k: spark.conf.get(k) for k in conf}
+    for k, v in conf.items():
+        spark.conf.set(k, v)
+    try:
+        i = F.col("id")
+        tree = ut.stage(spark.range(0, 40_000, 1, 4).select(
+            F.when(i < 39_000, F.lit("hot")).otherwise(F.concat(F.lit("h"), i)).alias("host"), F.concat(F.lit("/p/"), F.xxhash64("id")).alias("path"),
+            F.lit(2).cast("long").alias("n"), F.lit(1).cast("long").alias("blocked"), F.lit(0).cast("long").alias("allowed"),
+            F.lit(0.9).alias("rate"), F.lit(0).cast("long").alias("known"), F.lit("/p/*").alias("template"),
+        ), "tree")
+        bad = ut.rejected(tree, ut.TreeParams())
+        assert len(bad.collect()) == bad.select("path").distinct().count() == 39_000
+        assert "SortMergeJoin(skew=true)" in bad._jdf.queryExecution().executedPlan().toString()
+    finally:
+        for k, v in was.items():
+            spark.conf.set(k, v)
